@@ -28,7 +28,8 @@ def singletons(tx: DataFrame) -> DataFrame:
 def count_sql(tx: DataFrame, cands: DataFrame) -> DataFrame:
     """Built-in form: a basket's items meet the candidates' items; a candidate is in if all were met."""
     wanted = cands.select("cand", F.size("items").alias("k"), F.explode("items").alias("item"))
-    rows = tx.select("site", F.monotonically_increasing_id().alias("_row"), F.explode("items").alias("item"))
+    numbered = tx.select("site", "items", F.monotonically_increasing_id().alias("_row"))
+    rows = numbered.select("site", "_row", F.explode("items").alias("item"))
     held = rows.join(wanted, "item").groupBy("_row", "site", "cand", "k").agg(F.count("*").alias("met")).where(F.col("met") == F.col("k"))
     return held.groupBy("site", "cand").agg(F.count("*").alias("x"))
 
