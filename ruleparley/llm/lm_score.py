@@ -162,11 +162,12 @@ class BackoffAutomaton:
                 self.fail[context] = (back, math.log10(max(1e-9, 1 - weight) / max(1e-9, 1 - lower)))
                 for w, p, _ in arcs:
                     self.arcs[context, w] = (p, self.longest((context << 21) | (w + 2), n + 1))
-        self.memo: dict[tuple[int, int], tuple[float, int]] = {}
+        self.memo: dict[int, tuple[int, dict]] = {}
+        self.steps = 0
 
     def plain(self) -> dict:
         """The parts as built-in types, which travel without this class."""
-        return dict(vars(self), memo={})
+        return dict(vars(self), memo={}, steps=0)
 
     @classmethod
     def of(cls, parts: dict) -> BackoffAutomaton:
@@ -197,17 +198,25 @@ class BackoffAutomaton:
             paid += cost
 
     def walk(self, ids: list[int]) -> float:
-        """Sum of weights along a text's codes, from the start context."""
-        memo, state, total = self.memo, self.longest(START + 2, 1), 0.0
+        """Sum of weights along a text's codes, from the start context.
+
+        Steps once taken are kept as a table a state, word to (weight, next state's table),
+        so a known step is one lookup; the tables are emptied when they grow too large.
+        """
+        if self.steps > TABLE_ROWS:
+            self.memo, self.steps = {}, 0
+        memo, weights = self.memo, []
+        state = self.longest(START + 2, 1)
+        row = memo.setdefault(state, (state, {}))
         for word in ids:
-            step = memo.get((state, word))
+            step = row[1].get(word)
             if step is None:
-                if len(memo) > TABLE_ROWS:
-                    memo.clear()
-                step = memo[state, word] = self.weigh(state, word)
-            total += step[0]
-            state = step[1]
-        return total
+                weight, state = self.weigh(row[0], word)
+                step = row[1][word] = weight, memo.setdefault(state, (state, {}))
+                self.steps += 1
+            weights.append(step[0])
+            row = step[1]
+        return math.fsum(weights)
 
 
 def fit(train: DataFrame, order: int = ORDER, min_share: float = MIN_SHARE, head_words: int = HEAD_WORDS):
@@ -243,17 +252,17 @@ def scored(docs: DataFrame, model, id_col: str = "doc_id") -> DataFrame:
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts, codes, known = shared.value
-        walker = BackoffAutomaton.of(parts)
-        base = walker.base
+        walker, get = BackoffAutomaton.of(parts), codes.get
+        base, known = np.array([*walker.base, 0.0, 0.0]), np.array([*known, False, False])  # -2 adds nothing
         for batch in batches:
             cols: list[list] = [[], [], [], [], [], []]
             for text in utf8_column(batch, "text"):
                 split = text.lower().split()
-                ids = [codes.get(w, -2) for w in split]
+                ids = [get(w, -2) for w in split]
                 ids.append(END_ID)
-                inside = [i for i in ids if i >= 0]
-                other = Counter(w for w, i in zip(split, ids, strict=False) if i == -2)
-                row = (len(ids), sum(known[i] for i in inside), math.fsum(base[i] for i in inside), walker.walk(ids), [word_key(w) for w in other], list(other.values()))
+                at = np.array(ids)
+                other = Counter([split[i] for i in np.flatnonzero(at == -2).tolist()])
+                row = (len(ids), int(known[at].sum()), float(base[at].sum()), walker.walk(ids), [word_key(w) for w in other], list(other.values()))
                 for c, x in zip(cols, row, strict=True):
                     c.append(x)
             kinds = [pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.list_(pa.int64()), pa.list_(pa.int32())]
