@@ -73,13 +73,13 @@ def fold(ledger: DataFrame, t: Threshold) -> DataFrame:
     )
 
 
-def objections(local: DataFrame, ledger: DataFrame | None, t: Threshold, total: int, schedule: Schedule) -> DataFrame:
+def objections(local: DataFrame, ledger: DataFrame | None, t: Threshold, total: int, schedule: Schedule, said_rows: int | None = None) -> DataFrame:
     """Silent (site, cand) rows whose private guess is on the other side of the threshold than the shared one, with their ratings."""
     if ledger is None:
         rows = local.withColumns({c: F.lit(0).cast("long") for c in ("s", "d_g", "excess", "n_g")})
     else:
-        silent = local.join(small(ledger.select("site", "cand")), ["site", "cand"], "left_anti")
-        rows = silent.join(small(fold(ledger, t)), "cand", "left").fillna(0, ["s", "d_g", "excess", "n_g"])
+        silent = local.join(small(ledger.select("site", "cand"), said_rows), ["site", "cand"], "left_anti")
+        rows = silent.join(small(fold(ledger, t), said_rows), "cand", "left").fillna(0, ["s", "d_g", "excess", "n_g"])
     x, d = F.col("x"), F.col("d")
     shared = h.shared_side(F.col("excess"), F.col("n_g"), t.num == 0)
     private = h.private_side(F.col("excess"), F.lit(total) - F.col("d_g"), h.excess_support(x, d, t), d, not wide_enough(total, t.den))
@@ -91,16 +91,18 @@ def objections(local: DataFrame, ledger: DataFrame | None, t: Threshold, total:
 
 def in_rounds(local: DataFrame, t: Threshold, total: int, schedule: Schedule, encoding: Encoding) -> tuple[DataFrame | None, dict]:
     """The ledger of a level (LEDGER; x2 holds the site's size while negotiating) and counts of rounds, passes, leaders."""
-    ledger, number, gate = None, 0, Gate(schedule.gate)
+    ledger, number, gate, rows = None, 0, Gate(schedule.gate), 0
     while True:
-        must = objections(local, ledger, t, total, schedule)
+        must = objections(local, ledger, t, total, schedule, rows)
         chosen = select(gate.admit(must), schedule, schedule.pairs(encoding))
         said = chosen.select(
             F.lit(number + 1).alias("round"), F.lit(None).cast("long").alias("seq"), "site", "cand", F.lit("count").alias("kind"),
             "x", F.col("d").alias("x2"), "rating",
         )
         said = durable(said)
-        if said.isEmpty():
+        more = said.count()
+        rows += more
+        if not more:
             if gate.fall():
                 continue
             return ledger, {"rounds": number, "passes": gate.passes, "leaders": gate.leaders}
@@ -134,7 +136,7 @@ def decide(cands: DataFrame, ledger: DataFrame | None, t: Threshold) -> DataFram
     if ledger is None:
         return cands if t.num == 0 else cands.limit(0)
     board = fold(ledger, t).withColumn("side", h.shared_side(F.col("excess"), F.col("n_g"), t.num == 0)).select("cand", "side")
-    return cands.join(small(board), "cand", "left").where(F.coalesce("side", F.lit(t.num == 0))).drop("side")
+    return cands.join(small(board, ledger.count()), "cand", "left").where(F.coalesce("side", F.lit(t.num == 0))).drop("side")
 
 
 def finishing(local: DataFrame, frequent: DataFrame, ledger: DataFrame | None) -> DataFrame:
