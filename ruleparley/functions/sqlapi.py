@@ -43,7 +43,11 @@ class Sublattice:
 
 @F.udtf(returnType="itemset string, support bigint")
 class MineSite:
-    """Frequent itemsets of one site's baskets: mine_site(TABLE(...items...), num, den). One task holds the table, so it is for one site's own share."""
+    """Frequent itemsets of one site's baskets: mine_site(TABLE(...items...) WITH SINGLE PARTITION, num, den).
+
+    One task holds the table, so it is for one site's own share. Without the clause each
+    partition is mined as a site of its own.
+    """
 
     def __init__(self):
         self.baskets: list[frozenset] = []
