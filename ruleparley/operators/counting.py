@@ -94,8 +94,8 @@ def activate(local: DataFrame, t: Threshold) -> DataFrame:
     return local.where(locally_frequent(F.col("x"), F.col("d"), t)).select("cand").distinct()
 
 
-def with_zeros(local: DataFrame, active: DataFrame, sites: DataFrame) -> DataFrame:
-    """(site, cand, x, d) of active candidates with a row for every site.
+def with_zeros(local: DataFrame, active: DataFrame, sites: DataFrame, n: int) -> DataFrame:
+    """(site, cand, x, d) of active candidates with a row for every one of the n sites.
 
     A site without any occurrence has no row in the counts, yet may have to object to a
     candidate. The missing rows are made from each candidate's list of absent sites.
@@ -103,7 +103,6 @@ def with_zeros(local: DataFrame, active: DataFrame, sites: DataFrame) -> DataFra
     mine = local.join(active, "cand", "left_semi").select("site", "cand", "x", "d")
     every = sites.agg(F.collect_list(F.struct("site", "d")).alias("every"))
     present = mine.groupBy("cand").agg(F.collect_set("site").alias("present"), F.count("*").alias("n"))
-    n = sites.count()
     short = present.where(F.col("n") < n).withColumn("_one", F.lit(1)).join(F.broadcast(every.withColumn("_one", F.lit(1))), "_one")
     absent = F.filter("every", lambda s: ~F.array_contains(F.col("present"), s["site"]))
     zeros = short.select("cand", F.explode(absent).alias("s")).select("s.site", "cand", F.lit(0).cast("long").alias("x"), "s.d")

@@ -62,13 +62,12 @@ def mine(tx: DataFrame, spec: MiningSpec, method: str = "negotiated", stage2: st
         counted = counting.singletons(tx) if level == 1 else counting.local_support(tx, cands, spec.engine)
         counts = durable(counted.join(F.broadcast(where) if n <= 1_000_000 else where, "site"))
         if level == 1:
-            cands = counts.select("cand").distinct().select("cand", F.array("cand").alias("items"))
-        cands = durable(cands)
+            cands = durable(counts.select("cand").distinct().select("cand", F.array("cand").alias("items")))
         n_cands = cands.count()
         facts = {"level": level, "candidates": n_cands}
         if talks:
-            active = durable(counting.activate(counts, t) if t.num else cands.select("cand"))
-            dense = durable(counting.with_zeros(counts, active, where))
+            active = counting.activate(counts, t) if t.num else cands.select("cand")
+            dense = durable(counting.with_zeros(counts, active, where, n))
             if schedule.kind == "serial":
                 ledger, more = negotiate.in_series(dense, t, schedule)
             else:
@@ -82,8 +81,7 @@ def mine(tx: DataFrame, spec: MiningSpec, method: str = "negotiated", stage2: st
             else:
                 parts.append(durable(negotiate.finishing(dense, frequent, ledger)))
                 said = parts[0].unionByName(parts[-1]) if len(parts) > 1 else parts[0]
-                sums = said.join(frequent, "cand").groupBy("items").agg(F.sum("x").alias("support"))
-                support = durable(sums)
+                support = said.join(frequent, "cand").groupBy("items").agg(F.sum("x").alias("support"))
             if more["passes"]:
                 row = [(1, None, None, None, "pass", more["passes"], more["leaders"], None)]
                 parts.append(spark.createDataFrame(row, LEDGER))

@@ -5,7 +5,10 @@ Every row of cost names its schedule: the answer does not depend on it, the pric
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import replace
+from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -19,6 +22,14 @@ from ruleparley.spec import Encoding, MiningSpec, Schedule
 FIVE = ("all_counts", "polling_site", "negotiated", "leader_gated", "threshold_only")
 COST = "method string, fixture string, n_sites int, support int, schedule string, candidates long, frequent long, messages long, bytes long, passes long, rounds long"
 SERIAL = Schedule(kind="serial")
+#: Independent runs of a sweep that are in flight at once: rounds are many small jobs, and each waits for the one before.
+AT_ONCE = 4
+
+
+def at_once(calls: list[Callable[[], object]]) -> list:
+    """Results of independent runs, in order."""
+    with ThreadPoolExecutor(AT_ONCE) as pool:
+        return list(pool.map(lambda call: call(), calls))
 
 
 def cost_of(tx: DataFrame, spec: MiningSpec, method: str, fixture: str, n_sites: int, support: int, stage2: str = "flat") -> tuple:
@@ -33,7 +44,7 @@ def cost_of(tx: DataFrame, spec: MiningSpec, method: str, fixture: str, n_sites:
 
 def sweep(spark: SparkSession, sf_dir: str, fixtures: list[Fixture], methods=FIVE, schedule: Schedule = SERIAL) -> DataFrame:
     """COST rows of all methods over all fixtures (placement and support included). Baskets are made once a placement."""
-    rows = []
+    calls = []
     made: dict[tuple[str, str], tuple[DataFrame, int]] = {}
     for f in fixtures:
         key = f.name, f.placement
@@ -41,8 +52,8 @@ def sweep(spark: SparkSession, sf_dir: str, fixtures: list[Fixture], methods=FIV
             tx = durable(placed(spark, sf_dir, f))
             made[key] = tx, tx.select("site").distinct().count()
         tx, n = made[key]
-        rows += [cost_of(tx, spec_of(f, schedule), m, f.name, n, f.support) for m in methods]
-    return spark.createDataFrame(rows, COST)
+        calls += [partial(cost_of, tx, spec_of(f, schedule), m, f.name, n, f.support) for m in methods]
+    return spark.createDataFrame(at_once(calls), COST)
 
 
 def sweep_sites(spark: SparkSession, sf_dir: str, base: Fixture, sites=(8, 16, 32, 52, 56, 64), **more) -> DataFrame:
@@ -56,14 +67,15 @@ def sweep_support(spark: SparkSession, sf_dir: str, base: Fixture, supports=(3,
 def sweep_buffers(spark: SparkSession, sf_dir: str, base: Fixture, sizes=(6, 96, 1500), methods=("negotiated", "leader_gated", "threshold_only")) -> DataFrame:
     """Bytes, buffers sent, duplicates and utilisation against the buffer's size."""
     tx = durable(placed(spark, sf_dir, base))
-    rows = []
-    for size in sizes:
+
+    def row(size: int, method: str) -> tuple:
         spec = spec_of(base, Schedule(kind="buffered", buffer_bytes=size))
-        for method in methods:
-            found = mine(tx, spec, method)
-            use = ledger.utilisation(found.ledger, spec.encoding, size, sum(x.get("passes") or 0 for x in found.levels)).first()
-            said = ledger.totals(found.ledger, spec.encoding).first()
-            rows.append((method, base.name, size, said["messages"], said["bytes"], use["buffers"], use["duplicates"], use["utilisation"]))
+        found = mine(tx, spec, method)
+        use = ledger.utilisation(found.ledger, spec.encoding, size, sum(x.get("passes") or 0 for x in found.levels)).first()
+        said = ledger.totals(found.ledger, spec.encoding).first()
+        return method, base.name, size, said["messages"], said["bytes"], use["buffers"], use["duplicates"], use["utilisation"]
+
+    rows = at_once([partial(row, size, method) for size in sizes for method in methods])
     return spark.createDataFrame(rows, "method string, fixture string, buffer_bytes int, messages long, bytes long, buffers long, duplicates long, utilisation double")
 
 
@@ -84,12 +96,13 @@ def ablate(spark: SparkSession, sf_dir: str, base: Fixture) -> DataFrame:
     """The own order on and off, the gate on and off, finishing counts on and off, lattice pruning on and off."""
     tx = durable(placed(spark, sf_dir, base))
     n = tx.select("site").distinct().count()
-    rows = []
-    for order in ("rating", "cand", "random"):
-        row = cost_of(tx, spec_of(base, replace(SERIAL, order=order)), "negotiated", base.name, n, base.support)
-        rows.append((f"order={order}", *row))
-    for label, method, stage2 in (("gate", "leader_gated", "flat"), ("no finishing counts", "threshold_only", "flat"), ("pruned rules", "threshold_only", "pruned"), ("gate, no finishing counts", "combined", "flat")):
-        rows.append((label, *cost_of(tx, spec_of(base, SERIAL), method, base.name, n, base.support, stage2)))
+    one = lambda label, schedule, method, stage2="flat": (label, *cost_of(tx, spec_of(base, schedule), method, base.name, n, base.support, stage2))
+    calls = [partial(one, f"order={order}", replace(SERIAL, order=order), "negotiated") for order in ("rating", "cand", "random")]
+    calls += [
+        partial(one, "gate", SERIAL, "leader_gated"), partial(one, "no finishing counts", SERIAL, "threshold_only"),
+        partial(one, "pruned rules", SERIAL, "threshold_only", "pruned"), partial(one, "gate, no finishing counts", SERIAL, "combined"),
+    ]
+    rows = at_once(calls)
     return spark.createDataFrame(rows, "variant string, " + COST)
 
 
