@@ -15,6 +15,9 @@ WORD = r"[^\x20\x09-\x0D]+"
 #: Keys that a skew-safe lookup broadcasts: a key outside the largest 256 holds under 1/256 of all rows.
 HEAVY_KEYS = 256
 
+#: Number of a row where ids don't tell rows apart.
+ROW = "_ruleparley_row"
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -70,7 +73,7 @@ def identified(docs: DataFrame, id_col: str = "doc_id") -> tuple[DataFrame, list
     """docs, and the columns that identify and order its rows. Where ids are null or repeated, a written row number joins them."""
     if unique_ids(docs, id_col):
         return docs, [id_col]
-    return materialize(docs.withColumn("_row", F.monotonically_increasing_id()), "numbered"), [id_col, "_row"]
+    return materialize(docs.withColumn(ROW, F.monotonically_increasing_id()), "numbered"), [id_col, ROW]
 
 
 def without(docs: DataFrame, dropped: DataFrame, ids: list[str]) -> DataFrame:
@@ -79,4 +82,4 @@ def without(docs: DataFrame, dropped: DataFrame, ids: list[str]) -> DataFrame:
     same: Column = F.lit(True)
     for c in ids:
         same = same & docs[c].eqNullSafe(gone[f"_gone_{c}"])
-    return docs.join(gone, same, "left_anti").drop("_row")
+    return docs.join(gone, same, "left_anti").drop(ROW)

@@ -36,11 +36,12 @@ def _pairs(left: Column, right: Column, step: int) -> Column:
 
 
 def measured(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """docs with MEASURES (bigint) added; a null text has none of anything.
+    """docs with MEASURES (bigint) added, in place of columns so named; a null text has none of anything.
 
     A window is known by a 64-bit hash built from its words' hashes, inside one text only: with 10^6
     windows two unequal ones meet with a chance below 10^-7. Nothing is shuffled or exploded.
     """
+    docs = docs.drop(*MEASURES)
     text = F.coalesce(F.col(text_col), F.lit(""))
     lines = F.filter(F.split(text, "\n"), lambda x: x.rlike(WORD))
     out = docs.withColumn("_words", F.array_remove(F.split(text, BLANKS), "")).withColumn("_lines", lines)
@@ -162,9 +163,8 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     labels = table(spark, sf_dir, "labels").select("doc_id", "quality")
     small = docs.select("doc_id", "text", stratum(docs).alias("stratum"))
     holdout = materialize(with_labels(measured(small).drop("text"), labels), "holdout")
-    own = docs.columns
-    rows = measured(docs.select(*own, stratum(docs).alias("stratum")))
-    return judged(rows, certified_cutoffs(holdout)).where("kept").select(*own)
+    rows = measured(docs.select(F.struct(*docs.columns).alias("_doc"), "text", stratum(docs).alias("stratum")))
+    return judged(rows, certified_cutoffs(holdout)).where("kept").select("_doc.*")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

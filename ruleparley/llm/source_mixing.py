@@ -52,13 +52,14 @@ def draw(ids: list[str], seed: str = SEED) -> Column:
 
 
 def mixed(docs: DataFrame, text_col: str = "text", source_col: str = "source", weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, max_rate: float = MAX_RATE, seed: str = SEED) -> DataFrame:
-    """Every document with size, source_size, target and copies (how often the mix takes it, 0 too).
+    """Every document with size, source_size, target and copies (how often the mix takes it, 0 too), in place of columns so named.
 
     copies = floor(rate) and one more with probability rate - floor(rate), rate being the
     source's target over its size. A null text has size 0; a null source is a source; equal
     doc_ids draw alike. A source of size 0 has target 0. Reruns agree.
     """
     size = F.regexp_count(F.coalesce(F.col(text_col), F.lit("")), F.lit(WORD)).cast("long")
+    docs = docs.drop("size", "source_size", "target", "copies")
     sizes = docs.withColumns({"_key": source_key(F.col(source_col)), "_size": size})
     return _taken(sizes, source_targets(sizes.select(F.col("_key").alias("key"), F.col("_size").alias("size")), weights, share, max_rate), seed)
 

@@ -72,6 +72,16 @@ def test_stages_handle_repeated_and_null_ids(spark):
     assert packing.packed(empty).count() == 0
 
 
+def test_stages_keep_clashing_columns(spark):
+    rows = docs_of(spark, [(i, f"some {i} words of a text that is long enough to be kept here", "s") for i in range(30)])
+    names = ["size", "copies", "kept", "n_words", "stratum", "digest", "fp", "_row", "_text", "_key", "component", "base_failed"]
+    rows = rows.withColumns({n: F.lit(n) for n in names})
+    for stage in (quality_rules.stage, exact_dedup.stage, simhash_near_dedup.stage, source_mixing.stage):
+        out = stage(spark, rows, "/root/testdata/sf0.001")
+        assert out.columns == rows.columns and all(r[n] == n for r in out.collect() for n in names)
+    assert packing.packed(rows).select("doc_id").distinct().count() == 30
+
+
 def slow_fingerprint(text):
     words = az(text).split()
     grams = [words[i : i + 4] for i in range(max(1, len(words) - 3))] if words else []
