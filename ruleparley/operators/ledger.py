@@ -108,3 +108,10 @@ def bar_audit(ledger: DataFrame) -> DataFrame:
         F.count_if(F.col("_top").isNull() | (F.col("rating") > F.col("_top"))).alias("new_leaders"),
         F.count_if(F.col("rating") > F.col("_last")).alias("rises"), F.count("*").alias("messages"),
     )
+
+
+def disagreements(found: DataFrame, truth: DataFrame) -> DataFrame:
+    """missing and extra rows of found against truth, repeats counted; both are 0 for every method, as all are exact."""
+    missing = truth.exceptAll(found).agg(F.count("*").alias("missing"))
+    extra = found.exceptAll(truth).agg(F.count("*").alias("extra"))
+    return missing.withColumn("_k", F.lit(0)).join(extra.withColumn("_k", F.lit(0)), "_k").select("missing", "extra")

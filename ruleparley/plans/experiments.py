@@ -106,6 +106,11 @@ def ablate(spark: SparkSession, sf_dir: str, base: Fixture) -> DataFrame:
     return spark.createDataFrame(rows, "variant string, " + COST)
 
 
+def peer_scale(spark: SparkSession, sf_dir: str, support: int = 12, methods=("all_counts", "polling_site", "negotiated")) -> DataFrame:
+    """One site a customer: thousands of tiny peers. Almost any item is frequent at one of them, so polling nears all-counts."""
+    return sweep(spark, sf_dir, [Fixture("order_ptype", "customer", support)], methods, Schedule())
+
+
 def encodings(found: DataFrame) -> DataFrame:
     """A ledger's bytes if passes cost a byte, and if finishing counts carry no number."""
     kinds = {"as_is": Encoding(), "passes_cost_1": Encoding(pass_bytes=1), "bare_finishing": Encoding(final_with_id=False)}

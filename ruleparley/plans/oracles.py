@@ -203,4 +203,13 @@ SELECT u.level::INT AS level, (m + coalesce(k, 0) * (SELECT n FROM tot) - on_fre
 FROM used u LEFT JOIN done USING (level)"""
 
 
+def polled_rules(f: Fixture) -> str:
+    """Rules that some site with the antecedent finds confident."""
+    return f"""WITH {levels(f)}, {counted(f)}
+SELECT DISTINCT a.cand AS antecedent, w.cand AS whole FROM sets w JOIN sets a ON a.level < w.level AND list_has_all(w.l, a.l)
+JOIN counts cw ON cw.level = w.level AND cw.cand = w.cand JOIN counts ca ON ca.level = a.level AND ca.cand = a.cand AND ca.site = cw.site
+WHERE 2 * cw.x >= ca.x"""
+
+
+NO_DIFFERENCE = "SELECT 0::BIGINT AS missing, 0::BIGINT AS extra"
 NO_VIOLATIONS = "SELECT 0::BIGINT AS violations"

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ruleparley.operators import candidates, counting, ledger, negotiate, rules, sites
+from ruleparley.operators import baselines, candidates, counting, ledger, negotiate, rules, sites
 from ruleparley.operators.counting import SEP, cand_of
 from ruleparley.plans import experiments, oracles
 from ruleparley.plans.durable import durable
@@ -168,6 +168,31 @@ def utilisation(f: Fixture) -> Query:
     return lambda spark, sf_dir: ledger.utilisation(run(spark, sf_dir, f, "negotiated", BUFFERED).ledger, Encoding(), 96)
 
 
+def accuracy(f: Fixture, method: str, schedule: Schedule = Schedule()) -> Query:
+    """Itemsets of a method against the exact ones."""
+
+    def query(spark, sf_dir):
+        named = lambda m, s: run(spark, sf_dir, f, m, s).itemsets.select(cand_of(F.col("items")).alias("itemset"))
+        return ledger.disagreements(named(method, schedule), named("exact", Schedule()))
+
+    return query
+
+
+def polled_rules(f: Fixture) -> Query:
+    """Rules that the polling style would count: some site finds them confident."""
+
+    def query(spark, sf_dir):
+        found = run(spark, sf_dir, f, "exact")
+        tx = placed(spark, sf_dir, f).select("site", "items")
+        sets = durable(found.itemsets.select(cand_of(F.col("items")).alias("cand"), "items"))
+        counts = counting.local_support(tx, sets, spec_of(f).engine)
+        asked = rules.enumerate_rules(found.itemsets.select("items")).select(cand_of(F.col("ante")).alias("ante"), cand_of(F.col("whole")).alias("whole"))
+        polled = baselines.polled_rules(asked, durable(counts), sites.sizes(tx), spec_of(f).min_confidence)
+        return polled.select(F.col("ante").alias("antecedent"), "whole")
+
+    return query
+
+
 def measured_rules(f: Fixture) -> Query:
     """The ten most confident rules with confidence, lift and leverage (top-k is the feature)."""
 
@@ -234,6 +259,9 @@ def registry() -> tuple[dict[str, Query], dict[str, str]]:
     add(f"rules_flat_conf_serial_{MAIN.label}", rule_set(MAIN, "threshold_only", SERIAL), oracles.rules(MAIN, support=False))
     add(f"cost_threshold_only_serial_{MAIN.label}", cost(MAIN, "threshold_only", SERIAL))
     add(f"cost_combined_serial_{MAIN.label}", cost(MAIN, "combined", SERIAL))
+    for method in ("negotiated", "leader_gated", "threshold_only", "combined", "all_counts", "polling_site"):
+        add(f"accuracy_{method}_{MAIN.label}", accuracy(MAIN, method), oracles.NO_DIFFERENCE)
+    add(f"rules_polled_{MAIN.label}", polled_rules(MAIN), oracles.polled_rules(MAIN))
     for f in (MAIN, BRANDS):
         add(f"first_guess_{f.label}", first_guess(f), oracles.first_guess(f))
         add(f"round2_board_{f.label}", second_board(f), oracles.second_board(f))
@@ -245,5 +273,6 @@ def registry() -> tuple[dict[str, Query], dict[str, str]]:
     add("experiment_support_order_brand", lambda s, d: experiments.sweep_support(s, d, BRANDS, (3, 12)))
     add("experiment_buffers_user_day", lambda s, d: experiments.sweep_buffers(s, d, DAYS, (96, 1500), ("negotiated", "leader_gated")))
     add("experiment_skew_order_ptype", lambda s, d: experiments.skewed(s, d, MAIN, (12,)))
+    add("experiment_peers_order_ptype", experiments.peer_scale)
     add("experiment_ablation_order_ptype", lambda s, d: experiments.ablate(s, d, MAIN))
     return queries, sql
