@@ -140,7 +140,7 @@ class BackoffAutomaton:
 
     def __init__(self, base: list[float], levels: list[dict[int, int]], contexts: dict[int, int]):
         self.base = base
-        self.arcs: dict[tuple[int, int], tuple[float, int]] = {}
+        self.arcs: dict[int, dict[int, tuple[float, int]]] = {}
         self.fail: dict[int, tuple[int, float]] = {}
         counts = [contexts, *levels]
         self.states = {g for level in levels[:-1] for g in level if g & 0x1FFFFF != END_ID + 2} | set(contexts)
@@ -158,16 +158,13 @@ class BackoffAutomaton:
                     p = (c - DISCOUNT) / total
                     weight += p
                     lower += 10 ** self.weigh(back, w - 2)[0]
-                    arcs.append((w - 2, math.log10(p), c))
+                    arcs.append((w - 2, math.log10(p)))
                 self.fail[context] = (back, math.log10(max(1e-9, 1 - weight) / max(1e-9, 1 - lower)))
-                for w, p, _ in arcs:
-                    self.arcs[context, w] = (p, self.longest((context << 21) | (w + 2), n + 1))
-        self.memo: dict[int, tuple[int, dict]] = {}
-        self.steps = 0
+                self.arcs[context] = {w: (p, self.longest((context << 21) | (w + 2), n + 1)) for w, p in arcs}
 
     def plain(self) -> dict:
         """The parts as built-in types, which travel without this class."""
-        return dict(vars(self), memo={}, steps=0)
+        return dict(vars(self))
 
     @classmethod
     def of(cls, parts: dict) -> BackoffAutomaton:
@@ -189,7 +186,7 @@ class BackoffAutomaton:
         """log10 P(word | state) and the next state. A word outside the head (-2) pays the failure arcs alone."""
         paid = 0.0
         while True:
-            arc = self.arcs.get((state, word)) if word != -2 else None
+            arc = self.arcs.get(state, {}).get(word)
             if arc:
                 return paid + arc[0], arc[1]
             if not state:
@@ -197,26 +194,35 @@ class BackoffAutomaton:
             state, cost = self.fail.get(state) or (self.shorter(state, -(-state.bit_length() // 21)), 0.0)
             paid += cost
 
-    def walk(self, ids: list[int]) -> float:
-        """Sum of weights along a text's codes, from the start context.
+    def linked(self) -> list:
+        """The start state with all that it leads to, linked for walking: a state is [arcs, shorter state, failure weight].
 
-        Steps once taken are kept as a table a state, word to (weight, next state's table),
-        so a known step is one lookup; the tables are emptied when they grow too large.
+        The empty state has an arc for every head word and for -2, so every walk down the
+        failure arcs ends there. Arcs are linked in place; weigh() no longer works then.
         """
-        if self.steps > TABLE_ROWS:
-            self.memo, self.steps = {}, 0
-        memo, weights = self.memo, []
-        state = self.longest(START + 2, 1)
-        row = memo.setdefault(state, (state, {}))
-        for word in ids:
-            step = row[1].get(word)
-            if step is None:
-                weight, state = self.weigh(row[0], word)
-                step = row[1][word] = weight, memo.setdefault(state, (state, {}))
-                self.steps += 1
-            weights.append(step[0])
-            row = step[1]
-        return math.fsum(weights)
+        rows: dict[int, list] = {s: [self.arcs.get(s, {}), None, 0.0] for s in (*self.states, 0)}
+        for state, row in rows.items():
+            if state:
+                back, row[2] = self.fail.get(state) or (self.shorter(state, -(-state.bit_length() // 21)), 0.0)
+                row[1] = rows[back]
+                for word, (p, to) in row[0].items():
+                    row[0][word] = p, rows[to]
+        rows[0][0] = {w: (p, rows[self.longest(w + 2, 1)]) for w, p in enumerate(self.base)} | {-2: (0.0, rows[0])}
+        return rows[self.longest(START + 2, 1)]
+
+
+def walk(start: list, ids: list[int]) -> float:
+    """Sum of weights along a text's codes, from a linked start state: once left to right, down failure arcs where a word has no arc."""
+    row, total = start, 0.0
+    for word in ids:
+        step = row[0].get(word)
+        while step is None:
+            total += row[2]
+            row = row[1]
+            step = row[0].get(word)
+        total += step[0]
+        row = step[1]
+    return total
 
 
 def fit(train: DataFrame, order: int = ORDER, min_share: float = MIN_SHARE, head_words: int = HEAD_WORDS):
@@ -252,8 +258,10 @@ def scored(docs: DataFrame, model, id_col: str = "doc_id") -> DataFrame:
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts, codes, known = shared.value
-        walker, get = BackoffAutomaton.of(parts), codes.get
-        base, known = np.array([*walker.base, 0.0, 0.0]), np.array([*known, False, False])  # -2 adds nothing
+        if "start" not in parts:  # the worker keeps it for its next task
+            parts["start"] = BackoffAutomaton.of(parts).linked()
+        start, get = parts["start"], codes.get
+        base, known = np.array([*parts["base"], 0.0, 0.0]), np.array([*known, False, False])  # -2 adds nothing
         for batch in batches:
             cols: list[list] = [[], [], [], [], [], []]
             for text in utf8_column(batch, "text"):
@@ -262,7 +270,7 @@ def scored(docs: DataFrame, model, id_col: str = "doc_id") -> DataFrame:
                 ids.append(END_ID)
                 at = np.array(ids)
                 other = Counter([split[i] for i in np.flatnonzero(at == -2).tolist()])
-                row = (len(ids), int(known[at].sum()), float(base[at].sum()), walker.walk(ids), [word_key(w) for w in other], list(other.values()))
+                row = (len(ids), int(known[at].sum()), float(base[at].sum()), walk(start, ids), [word_key(w) for w in other], list(other.values()))
                 for c, x in zip(cols, row, strict=True):
                     c.append(x)
             kinds = [pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.list_(pa.int64()), pa.list_(pa.int32())]

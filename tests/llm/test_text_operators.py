@@ -151,13 +151,13 @@ def test_automaton_is_a_distribution_and_matches_recursion(texts):
     for s in states:
         total = sum(10 ** automaton.weigh(s, w)[0] for w in range(len(head))) + 10 ** (automaton.weigh(s, -2)[0] + unknown)
         assert total == pytest.approx(1, abs=1e-6)
-    again = lm_score.BackoffAutomaton.of(automaton.plain())
     ids = [1, 2, 3, 1, 2, -2, 4, 0]
     slow, state = 0.0, automaton.longest(1, 1)
     for w in ids:
         p, state = automaton.weigh(state, w)
         slow += p
-    assert again.walk(ids) == pytest.approx(slow) and again.walk(ids) == pytest.approx(slow)
+    start = lm_score.BackoffAutomaton.of(automaton.plain()).linked()
+    assert lm_score.walk(start, ids) == pytest.approx(slow)
 
 
 def test_ngram_counts_are_brute_force(texts):
