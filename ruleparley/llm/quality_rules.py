@@ -173,3 +173,51 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     holdout = with_labels(rows, table(spark, sf_dir, "labels").select("doc_id", "quality"))
     found = judged(rows, certified_cutoffs(holdout))
     return found.select("doc_id", *MEASURES[:5], "base_failed", "kept")
+
+
+def _sql() -> str:
+    """DuckDB SQL of the query: measures by unnesting windows, the binomial tail by log-gamma."""
+    over = lambda a, b: f"CASE WHEN {b} > 0 THEN {a} / {b} ELSE 0 END"
+    values = {
+        "symbols_per_word": over("n_symbols", "n_words"), "duplicate_line_share": over("n_dup_lines", "n_lines"), "repeated_word_share": over("n_repeat_words", "n_words"),
+        "upper_case_share": over("n_upper", "word_chars"), "exclamations_per_word": over("n_exclamations", "n_words"), "mean_word_length": over("word_chars", "n_words"),
+    }
+    cuts = ", ".join(f"('{rule}', {cut}::DOUBLE)" for rule, all_cuts in RULES.items() for cut in all_cuts)
+    long = " UNION ALL ".join(f"SELECT doc_id, stratum, base_failed, '{rule}' AS rule, ({v})::DOUBLE AS v FROM m" for rule, v in values.items())
+    p = RISK / len(RULES)
+    return f"""
+WITH w AS (
+  SELECT doc_id, coalesce(lang, '') AS stratum, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '{WORD}') AS words,
+         list_filter(string_split(coalesce(text, ''), chr(10)), lambda x: regexp_matches(x, '{WORD}')) AS lines FROM documents),
+windows AS (SELECT doc_id, i, list_slice(words, i, i + {WINDOW - 1}) AS k FROM (SELECT doc_id, words, unnest(range(1, len(words) - {WINDOW - 2})) AS i FROM w)),
+twice AS (SELECT doc_id, k FROM windows GROUP BY ALL HAVING count(*) > 1),
+covered AS (SELECT doc_id, count(DISTINCT i + o)::BIGINT AS n FROM windows JOIN twice USING (doc_id, k) CROSS JOIN (SELECT unnest(range({WINDOW})) AS o) GROUP BY doc_id),
+b AS (
+  SELECT w.doc_id, stratum, len(words)::BIGINT AS n_words, length(array_to_string(words, ''))::BIGINT AS word_chars,
+         len(regexp_extract_all(t, '[#*$%&|<>]'))::BIGINT AS n_symbols, (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines,
+         coalesce(covered.n, 0)::BIGINT AS n_repeat_words, len(lines)::BIGINT AS n_lines,
+         len(regexp_extract_all(t, '[A-Z]'))::BIGINT AS n_upper, len(regexp_extract_all(t, '!'))::BIGINT AS n_exclamations
+  FROM w LEFT JOIN covered ON covered.doc_id = w.doc_id),
+m AS (SELECT *, n_words < {MIN_WORDS} OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM b),
+long AS ({long}),
+known AS (SELECT doc_id, max(quality) AS quality FROM labels GROUP BY doc_id),
+held AS (SELECT long.*, quality FROM long JOIN known USING (doc_id) WHERE NOT base_failed AND quality IS NOT NULL),
+tests AS (
+  SELECT stratum, rule, cutoff, count(*) FILTER (quality = 1) AS good, count(*) FILTER (quality <> 1) AS bad,
+         count(*) FILTER (quality = 1 AND v > cutoff) AS good_hit, count(*) FILTER (quality <> 1 AND v > cutoff) AS bad_hit
+  FROM held JOIN (VALUES {cuts}) c(rule, cutoff) USING (rule) GROUP BY ALL),
+tailed AS (
+  SELECT *, (SELECT count(DISTINCT stratum) FROM held) AS strata,
+         CASE WHEN good_hit >= good * {p!r}::DOUBLE THEN 0 ELSE ln(list_sum(list_transform(range(0, good_hit + 1), lambda i:
+           exp(lgamma(good + 1) - lgamma(i + 1) - lgamma(good - i + 1) + i * {math.log(p)!r}::DOUBLE + (good - i) * {math.log1p(-p)!r}::DOUBLE)))) END AS tail
+  FROM tests),
+cuts AS (
+  SELECT stratum, rule, arg_max(cutoff, bad_hit * 1e12 - good_hit * 1e3 + cutoff) AS cutoff FROM tailed
+  WHERE tail <= ln({DELTA / len(RULES)!r}::DOUBLE / strata) AND bad_hit * good > good_hit * bad GROUP BY ALL),
+hit AS (SELECT DISTINCT doc_id FROM long JOIN cuts USING (stratum, rule) WHERE v > cutoff)
+SELECT m.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND hit.doc_id IS NULL AS kept
+FROM m LEFT JOIN hit ON hit.doc_id = m.doc_id
+"""
+
+
+SQL = _sql()

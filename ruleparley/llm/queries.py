@@ -16,6 +16,7 @@ QUERIES = {
 }
 SQL = {
     "op3_splittable_warc": warc.SQL,
+    "op5_risk_controlled_rules": quality_rules.SQL,
     "op8_source_mixing": source_mixing.SQL,
     "op9_digest_index_dedup": exact_dedup.SQL,
 }
