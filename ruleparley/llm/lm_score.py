@@ -20,7 +20,7 @@ ORDER = 3
 MIN_SHARE = 1e-6
 MIN_COUNT = 3
 DISCOUNT = 0.5
-#: Words whose counts are broadcast; a word outside the most frequent 100,000 makes up under 1/100,000 of all tokens, so it is no hot key.
+#: Words whose counts are broadcast, at most, the most frequent; any other word is far from a hot key.
 HEAD_WORDS = 100_000
 #: Distinct words or n-grams that a task counts before it passes the counts on.
 TABLE_ROWS = 2_000_000
@@ -225,13 +225,30 @@ def walk(start: list, ids: list[int]) -> float:
     return total
 
 
+def frequent_words(words: DataFrame, most: int) -> list[tuple[bytes, int]]:
+    """At most ``most`` words, each more frequent than any other word, the most frequent first.
+
+    A histogram of counts in sixteenths of an octave (about a thousand rows) tells where to
+    cut; then just those words come to the driver.
+    """
+    step = F.floor(F.log2("c") * 16)
+    left, cut = most, None
+    for r in sorted(words.groupBy(step.alias("step")).agg(F.count("*").alias("n")).collect(), reverse=True):
+        left -= r["n"]
+        if left < 0:
+            break
+        cut = r["step"]
+    found = words.where(step >= cut).collect() if cut is not None else []
+    return sorted(((bytes(r["word"]), r["c"]) for r in found), key=lambda x: (-x[1], x[0]))
+
+
 def fit(train: DataFrame, order: int = ORDER, min_share: float = MIN_SHARE, head_words: int = HEAD_WORDS):
     """The model of all texts of ``train``: (unigram table, head words, N, V, automaton). Everything is counted over all texts."""
     sc = train.sparkSession.sparkContext
     words = materialize(unigram_counts(train), "unigrams")
     n, v = words.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count_if(F.col("c") > 0)).first()
     words = words.where("c > 0")
-    head = [(bytes(r[0]), r[1]) for r in words.where(F.col("word") != F.lit(END)).orderBy(F.desc("c"), "word").limit(head_words).collect()]
+    head = frequent_words(words.where(F.col("word") != F.lit(END)), head_words)
     ends = words.where(F.col("word") == F.lit(END)).first()
     head = [(END, ends[1] if ends else 0), *head]
     codes = {w: i for i, (w, _) in enumerate(head)}
