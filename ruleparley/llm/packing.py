@@ -20,8 +20,10 @@ END_ID = 1
 VOCABULARY = "word_bpe_49k.json"
 #: Open windows of a task before the least filled are cut up to fill the others; at 8 kB each they take 16 MB at most.
 MAX_OPEN = 2048
-#: Words of the word-to-ids cache of a worker, about 150 bytes each; it is emptied when full.
-CACHE_WORDS = 1_500_000
+#: Entries of a worker's two caches, about 200 bytes each; each is emptied when full.
+CACHE_WORDS = 300_000
+#: Bytes of ids that a task gathers before it passes pieces on.
+OUT_BYTES = 8 << 20
 PIECES = "start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
 
 
@@ -58,37 +60,41 @@ class WordEncoder:
         self.whole = Tokenizer.from_file(path)
         self.alphabet = byte_alphabet()
         self.words: dict[bytes, bytes] = {}
-        self.pieces: dict[str, list[int]] = {}
+        self.pieces: dict[str, bytes] = {}
         self.direct = False
         slow = [self.ids(w) for w in self.trial.split()]
         self.direct = True
         self.direct = slow == [self.ids(w) for w in self.trial.split()]
         self.pieces.clear()
 
-    def ids(self, word: str) -> list[int]:
+    def ids(self, word: str) -> bytes:
         if not self.direct or "<|" in word or not self.plain.fullmatch(word):
-            return self.whole.encode(word, add_special_tokens=False).ids
-        out: list[int] = []
+            return self.packed(self.whole.encode(word, add_special_tokens=False).ids)
+        pieces, out = self.pieces, []
         for part in self.parts.findall(word.lower()):
-            found = self.pieces.get(part)
+            found = pieces.get(part)
             if found is None:
+                if len(pieces) >= CACHE_WORDS:
+                    pieces.clear()
                 text = part if part.isascii() else part.encode().decode("latin-1").translate(self.alphabet)
-                found = self.pieces[part] = [t.id for t in self.whole.model.tokenize(text)]
-            out += found
-        return out
+                found = pieces[part] = self.packed([t.id for t in self.whole.model.tokenize(text)])
+            out.append(found)
+        return b"".join(out)
+
+    @staticmethod
+    def packed(ids: list[int]) -> bytes:
+        return b"".join(i.to_bytes(4, "little") for i in ids)
 
     def encode(self, text: bytes) -> bytes:
-        words, split = self.words, text.split()
-        try:
-            return b"".join([words[w] for w in split])
-        except KeyError:
-            if len(words) > CACHE_WORDS:
-                words.clear()
-                self.pieces.clear()
-            for w in split:
-                if w not in words:
-                    words[w] = b"".join(i.to_bytes(4, "little") for i in self.ids(w.decode()))
-            return b"".join([words[w] for w in split])
+        words, out = self.words, []
+        for w in text.split():
+            found = words.get(w)
+            if found is None:
+                if len(words) >= CACHE_WORDS:
+                    words.clear()
+                found = words[w] = self.ids(w.decode())
+            out.append(found)
+        return b"".join(out)
 
 
 class Packer:
@@ -224,16 +230,22 @@ def packed(docs: DataFrame, path: str | None = None, id_col: str = "doc_id", tex
         encoders = tokenizers.__dict__.setdefault("_word_encoders", {})  # outlives the task in a reused worker
         encoder = encoders.get(path) or encoders.setdefault(path, WordEncoder(path))
         rows: list[tuple] = []
+        held = 0
 
         def emit(doc, start, ids, name, offset, n):
-            rows.append((doc[0], start, n, zlib.crc32(ids), doc[1], name, offset, ids))
+            nonlocal held
+            held += 64 + len(ids) * with_ids
+            rows.append((doc[0], start, n, zlib.crc32(ids), doc[1], name, offset, ids if with_ids else None))
 
         def out():
+            nonlocal held
             cols = list(zip(*rows, strict=True))
             rows.clear()
+            held = 0
             arrays = [pa.array(cols[0], id_type), *(pa.array(c, pa.int64()) for c in cols[1:7])]
             if with_ids:
-                arrays.append(pa.array([np.frombuffer(b, "<i4") for b in cols[7]], pa.list_(pa.int32())))
+                ends = np.cumsum([0, *map(len, cols[7])], dtype=np.int32) // 4
+                arrays.append(pa.ListArray.from_arrays(pa.array(ends), pa.array(np.frombuffer(b"".join(cols[7]), "<i4"))))
             return pa.RecordBatch.from_arrays(arrays, names)
 
         id_type, names = None, [id_col, "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", *["ids"] * with_ids]
@@ -243,7 +255,7 @@ def packed(docs: DataFrame, path: str | None = None, id_col: str = "doc_id", tex
             for doc, text in zip(batch.column(0).to_pylist(), utf8_column(batch, "_text"), strict=True):
                 ids = encoder.encode(text) + END_ID.to_bytes(4, "little")
                 packer.add((doc, len(ids) // 4), ids)
-                if len(rows) > 10_000:
+                if held > OUT_BYTES:
                     yield out()
         packer.finish()
         if rows:
