@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from ruleparley.llm.common import identified, lookup_join, materialize, table, utf8_column, without
 from ruleparley.llm.components import component_roots
+from ruleparley.llm.shingle_groups import similar_groups
 
 SHINGLE = 4
 SEED = 42
@@ -186,9 +187,13 @@ def near_groups(docs: DataFrame, ids: list[str] | None = None, text_col: str = "
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each group of near-duplicates, the row with the smallest doc_id stays."""
+    """Pipeline stage: of each group that pairs of five-word shingle similarity 0.8 or more connect, the row with the smallest doc_id stays.
+
+    Such pairs differ in up to 13 bits and more of their fingerprints, too many for a grid;
+    they are found exactly, without fingerprints.
+    """
     rows, ids = identified(docs)
-    dropped = near_groups(rows, ids).where(~F.struct(*ids).eqNullSafe(F.col("component"))).select(*ids)
+    dropped = similar_groups(rows, ids).where(~F.struct(*ids).eqNullSafe(F.col("component"))).select(*ids)
     return without(rows, materialize(dropped, "near_copies"), ids).select(*docs.columns)
 
 
