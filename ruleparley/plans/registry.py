@@ -229,14 +229,16 @@ def registry() -> tuple[dict[str, Query], dict[str, str]]:
     add(f"local_support_sql_l2_{MAIN.label}", local_support(MAIN, 2, "sql"), oracles.local_support(MAIN, 2))
     add(f"candidates_l3_{MAIN.label}", candidate_sets(MAIN, 3), oracles.candidates(MAIN, 3))
     for f in (MAIN, BRANDS, LINES, DAYS, WORDS, SKEWED):
-        add(f"frequent_exact_{f.label}", frequent(f, "exact"), oracles.frequent(f))
-        add(f"frequent_negotiated_{f.label}", frequent(f, "negotiated"), oracles.frequent(f))
-        add(f"rules_exact_{f.label}", rule_set(f, "exact"), oracles.rules(f))
-        add(f"rules_negotiated_{f.label}", rule_set(f, "negotiated"), oracles.rules(f))
-        add(f"cost_all_counts_{f.label}", cost_all_counts(f), oracles.cost_all_counts(f))
-        add(f"cost_polling_{f.label}", cost_polling(f), oracles.cost_polling(f))
-        add(f"ledger_unlimited_{f.label}", ledger_unlimited(f), oracles.ledger_unlimited(f))
-        add(f"cost_negotiated_unlimited_{f.label}", cost_unlimited(f), oracles.cost_unlimited(f))
+        # The SQL ends at four levels; WORDS has seven, which tests compare with FP-growth.
+        text = lambda sql, f=f: None if f == WORDS else sql(f)
+        add(f"frequent_exact_{f.label}", frequent(f, "exact"), text(oracles.frequent))
+        add(f"frequent_negotiated_{f.label}", frequent(f, "negotiated"), text(oracles.frequent))
+        add(f"rules_exact_{f.label}", rule_set(f, "exact"), text(oracles.rules))
+        add(f"rules_negotiated_{f.label}", rule_set(f, "negotiated"), text(oracles.rules))
+        add(f"cost_all_counts_{f.label}", cost_all_counts(f), text(oracles.cost_all_counts))
+        add(f"cost_polling_{f.label}", cost_polling(f), text(oracles.cost_polling))
+        add(f"ledger_unlimited_{f.label}", ledger_unlimited(f), text(oracles.ledger_unlimited))
+        add(f"cost_negotiated_unlimited_{f.label}", cost_unlimited(f), text(oracles.cost_unlimited))
     for f in (MAIN, BRANDS, SKEWED):
         add(f"frequent_gated_{f.label}", frequent(f, "leader_gated"), oracles.frequent(f))
         add(f"frequent_threshold_only_{f.label}", frequent(f, "threshold_only"), oracles.frequent(f, False))

@@ -31,7 +31,7 @@ MAIN = Fixture("order_ptype", "nation", 12)
 BRANDS = Fixture("order_brand", "hash16", 3)
 LINES = Fixture("line_attr", "hash16", 12)
 DAYS = Fixture("user_day", "hash8", 12)
-WORDS = Fixture("doc_words", "lang", 40, 3)
+WORDS = Fixture("doc_words", "lang", 40)
 SKEWED = Fixture("order_ptype", "skew65", 12)
 ATTRS = Fixture("order_attr", "hash8", 6)
 
