@@ -152,7 +152,8 @@ def main_text(page: str) -> str:
     """The article's blocks joined by blank lines; empty if the page has none.
 
     Words and tags inside parts around the article cost a little and are left out. Where a
-    page names its article or main element with words in it, only what stands there scores.
+    page's article and main elements hold over half of its visible words, only what stands
+    there scores; otherwise the run alone decides.
     """
     w = weights()
     rows = tokens(page)
@@ -162,7 +163,8 @@ def main_text(page: str) -> str:
         depth += kind == "core"
         core[i] = depth > 0
         depth -= kind == "end" and value in CORE and depth > 0
-    marked = any(core[i] and kind == "text" and not hidden and value.strip() for i, (kind, value, hidden) in enumerate(rows))
+    words = [len(value.split()) if kind == "text" and not hidden else 0 for kind, value, hidden in rows]
+    marked = 2 * sum(n for n, c in zip(words, core, strict=True) if c) > sum(words)
     scores = []
     for i, (kind, value, hidden) in enumerate(rows):
         if kind == "text":

@@ -51,6 +51,12 @@ def test_extraction_edges(page, text):
     assert html_extract.main_text(page) == text
 
 
+def test_small_article_does_not_hide_the_text_beside_it():
+    body = " ".join(f"word{i}" for i in range(300))
+    got = html_extract.main_text(f"<html><body><div><p>{body}</p></div><article><p>See also this card</p></article></body></html>")
+    assert body in got
+
+
 def test_extraction_of_all_pages(spark):
     pages = spark.read.parquet(f"{SF}/pages.parquet")
     rows = html_extract.extracted(pages, ["page_id", "html"]).collect()
