@@ -22,7 +22,7 @@ MARKUP = re.compile(
     r"|<(?P<end>/?)(?P<name>[a-zA-Z][a-zA-Z0-9:-]*)(?P<attrs>(?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)",
     re.S | re.I,
 )
-ATTRIBUTE = re.compile(r"\b(class|id|role|itemprop|aria-hidden|hidden|style)\s*(?:=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+))?", re.I)
+ATTRIBUTE = re.compile(r"([^\s\"'<>/=]+)(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+))?")
 
 # Element names of HTML and the words that name the parts of a page around its article.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -50,7 +50,7 @@ def outside(name: str, attrs: str) -> bool:
         kind, value = kind.lower(), value.strip("\"'").lower()
         if kind == "hidden" or kind == "aria-hidden" and value == "true" or kind == "style" and re.search(r"display\s*:\s*none", value):
             return True
-        if kind == "role" and value in ROLES or kind in ("class", "id") and not NAMED.isdisjoint(re.split(r"[\s_\-:]+", value)):
+        if kind == "role" and value in ROLES or kind in ("class", "id") and any(NAMED.issuperset(re.split(r"[_\-:]+", name)) for name in value.split()):
             return True
     return False
 

@@ -57,6 +57,11 @@ def test_small_article_does_not_hide_the_text_beside_it():
     assert body in got
 
 
+@pytest.mark.parametrize("attrs", ['title="the hidden valley"', 'data-x="a" alt="class=nav"', 'class="overflow-hidden"', 'class="with-sidebar wide"'])
+def test_text_stays_unless_a_real_attribute_or_whole_name_hides_it(attrs):
+    assert html_extract.main_text(f"<article><p {attrs}>kept words</p><p hidden>gone</p><p class='big sidebar'>gone</p></article>") == "kept words"
+
+
 def test_extraction_of_all_pages(spark):
     pages = spark.read.parquet(f"{SF}/pages.parquet")
     rows = html_extract.extracted(pages, ["page_id", "html"]).collect()
