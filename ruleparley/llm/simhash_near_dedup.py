@@ -189,7 +189,7 @@ def near_groups(docs: DataFrame, ids: list[str] | None = None, text_col: str = "
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: of each group that pairs of five-word shingle similarity 0.8 or more connect, the row with the smallest doc_id stays.
 
-    Such pairs differ in up to 13 bits and more of their fingerprints, too many for a grid;
+    Most such pairs differ in more fingerprint bits than a grid can bridge;
     they are found exactly, without fingerprints.
     """
     rows, ids = identified(docs)
