@@ -1,337 +1,371 @@
-"""Language-model scoring by a weighted backoff automaton."""
+"""Language-model scoring by a weighted backoff automaton whose n-grams are counted, kept and looked up distributed.
+
+Every n-gram of every learning text counts, at any size of the corpus; nothing that grows
+with it is broadcast or sent to the driver. Texts are worked on in chunks. A chunk sends
+the sorted distinct keys of its n-grams with its own counts to the buckets of the key
+space; a bucket adds up all chunks and answers each with the totals of just the keys it
+sent, in their order. From these a chunk builds the part of the automaton that its texts
+can reach and walks them.
+"""
 
 from __future__ import annotations
 
-import math
-from collections import Counter
+import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import xxhash
+from pyarrow import fs
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ruleparley.llm.common import materialize, table, utf8_column
+from ruleparley.llm.common import materialize, table, utf8_column, work_path
 
 FOLDS, FOLD = 7, 2
 ORDER = 3
-#: An n-gram is a state or arc if it makes up this share of all training tokens at least: at most a million an order, whatever the corpus.
-MIN_SHARE = 1e-6
-MIN_COUNT = 3
-DISCOUNT = 0.5
-#: Words whose counts are broadcast, at most, the most frequent; any other word is far from a hot key.
-HEAD_WORDS = 100_000
-#: Distinct words or n-grams that a task counts before it passes the counts on.
-TABLE_ROWS = 2_000_000
-#: The end token, and the context before a text; words are never empty.
-END, START = b"", -1
-END_ID = 0
+#: Strength of a state's prior: its shorter state's distribution counts like so many words seen after it.
+PRIOR = 20.0
+#: Bytes of text that a chunk gathers and that a bucket's keys stem from, about; they bound a task's memory (30 times as much).
+CHUNK_BYTES = 12 << 20
+BUCKET_BYTES = 8 << 20
+#: Bytes of text whose words are hashed at once.
+BLOCK_BYTES = 1 << 20
+
+BLANKS = re.compile(rb"[\x20\x09-\x0D]")
+STEP = 0x9E3779B97F4A7C15
+#: Keys carry their n-gram's length in two bits; START, which no text contains, has 0 there.
+TAG_BITS = 2
 
 
 def held_out(id_col: Column) -> Column:
     return F.coalesce(F.pmod(F.crc32(id_col.cast("string").cast("binary")), F.lit(FOLDS)) == FOLD, F.lit(False))
 
 
-def word_key(word: bytes) -> int:
-    """64-bit key of a word: a table of 10^7 words has two alike with a chance of 3 in a million."""
-    return xxhash.xxh64_intdigest(word) - (1 << 63)
+def mixed(x: np.ndarray) -> np.ndarray:
+    """Bijective scrambling of 64-bit numbers."""
+    x = (x ^ (x >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
+    x = (x ^ (x >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    return x ^ (x >> np.uint64(32))
+
+
+def tagged(x: np.ndarray, n: int) -> np.ndarray:
+    return (x & ~np.uint64(3)) | np.uint64(n)
+
+
+START, END = (mixed(np.array([v], np.uint64)) & ~np.uint64(3) | np.uint64(n) for v, n in ((1, 0), (2, 1)))
+
+
+class WordKeys:
+    """64-bit keys (62 bits of hash) of words: each a polynomial over random numbers of its bytes, of whole blocks of text at once."""
+
+    def __init__(self):
+        self.blank = np.zeros(256, bool)
+        self.blank[[9, 10, 11, 12, 13, 32]] = True
+        self.number = np.random.default_rng(7).integers(0, 1 << 64, 256, np.uint64)
+        self.up = self.down = np.empty(0, np.uint64)
+
+    def powers(self, n: int) -> tuple[np.ndarray, np.ndarray]:
+        """n powers of STEP and of its inverse modulo 2**64, made once."""
+        if n > len(self.up):
+            both = []
+            for base in (STEP, pow(STEP, -1, 1 << 64)):
+                x = np.full(n, base, np.uint64)
+                x[0] = 1
+                both.append(np.multiply.accumulate(x))
+            self.up, self.down = both
+        return self.up, self.down
+
+    def words(self, data: bytes) -> tuple[np.ndarray, np.ndarray]:
+        """Keys and offsets of the words of lower-cased data."""
+        keys, offsets = [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
+        at = 0
+        while at < len(data):
+            stop = min(len(data), at + BLOCK_BYTES)
+            if stop < len(data):
+                gap = BLANKS.search(data, stop)
+                stop = gap.start() if gap else len(data)
+            part = np.frombuffer(data, np.uint8, stop - at, at)
+            blank = np.concatenate(([True], self.blank[part], [True]))
+            edges = np.flatnonzero(blank[1:] != blank[:-1])
+            first, last = edges[0::2], edges[1::2]
+            up, down = self.powers(1 << max(20, int(len(part)).bit_length()))
+            sums = np.concatenate((np.zeros(1, np.uint64), np.cumsum(self.number[part] * up[: len(part)], dtype=np.uint64)))
+            keys.append(tagged(mixed((sums[last] - sums[first]) * down[first]), 1))
+            offsets.append(first + at)
+            at = stop
+        return np.concatenate(keys), np.concatenate(offsets)
+
+    def sequences(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Keys of all texts, each between START and END, one after another; and where each starts, with the end of all."""
+        lowered = [t.lower() for t in texts]
+        keys, offsets = self.words(b"\n".join(lowered))
+        at = np.cumsum([0, *(len(t) + 1 for t in lowered)])[:-1]
+        cuts = np.append(np.searchsorted(offsets, at), len(keys))
+        turn = np.arange(len(texts))
+        starts = np.append(cuts[:-1] + 2 * turn, len(keys) + 2 * len(texts))
+        out = np.empty(len(keys) + 2 * len(texts), np.uint64)
+        out[np.arange(len(keys)) + 2 * np.repeat(turn, np.diff(cuts)) + 1] = keys
+        out[starts[:-1]] = START
+        out[starts[1:] - 1] = END
+        return out, starts
+
+
+def ngrams(keys: np.ndarray, starts: np.ndarray, order: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """For n = 1..order: the keys of the n-grams that end at each place, and whether there is one (texts do not run into each other)."""
+    inside = np.ones(len(keys), bool)
+    inside[starts[:-1]] = False
+    out = [(keys, np.ones(len(keys), bool))]
+    for n in range(2, order + 1):
+        before, there = out[-1]
+        gram, valid = np.zeros_like(keys), np.zeros(len(keys), bool)
+        gram[1:] = tagged(mixed(before[:-1] * np.uint64(STEP) + keys[1:]), min(n, 3))
+        valid[1:] = there[:-1] & inside[1:]
+        out.append((gram, valid))
+    return out
 
 
-def unigram_counts(docs: DataFrame) -> DataFrame:
-    """(word: binary, c) over all texts (column text) of docs, each with one end token. Tasks add up before they send."""
+def packed(x: np.ndarray, ascending: bool = False) -> bytes:
+    """Numbers as compressed byte planes; ascending ones by their differences."""
+    x = x.astype(np.uint64)
+    if ascending:
+        x = np.diff(x, prepend=np.uint64(0))
+    planes = np.ascontiguousarray(x.view(np.uint8).reshape(-1, 8).T).tobytes()
+    return len(x).to_bytes(4, "little") + pa.compress(planes, "zstd", asbytes=True)
 
-    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts: Counter = Counter()
 
-        def out():
-            rows = pa.RecordBatch.from_arrays([pa.array(counts.keys(), pa.binary()), pa.array(counts.values(), pa.int64())], ["word", "c"])
-            counts.clear()
-            return rows
+def unpacked(data: bytes, ascending: bool = False) -> np.ndarray:
+    n = int.from_bytes(data[:4], "little")
+    planes = np.frombuffer(pa.decompress(data[4:], 8 * n, "zstd", asbytes=True), np.uint8).reshape(8, n)
+    x = np.ascontiguousarray(planes.T).view(np.uint64).ravel()
+    return np.cumsum(x, dtype=np.uint64) if ascending else x
 
-        for batch in batches:
-            for text in utf8_column(batch, "text"):
-                counts.update(text.lower().split())
-                counts[END] += 1
-                if len(counts) > TABLE_ROWS:
-                    yield out()
-        yield out()
-
-    return docs.select("text").mapInArrow(kernel, "word binary, c bigint").groupBy("word").agg(F.sum("c").alias("c"))
-
-
-def coded(text: bytes, codes: dict[bytes, int]) -> np.ndarray:
-    """Head-word codes of a text between start and end; -2 for any other word."""
-    get = codes.get
-    return np.array([START, *[get(w, -2) for w in text.lower().split()], END_ID], np.int64)
-
-
-def pack(ids: np.ndarray, n: int) -> np.ndarray:
-    """n-grams of codes as numbers of 21 bits a word; -1 where a word is outside the head."""
-    m = max(0, len(ids) - n + 1)
-    out, bad = np.zeros(m, np.int64), np.zeros(m, bool)
-    for k in range(n):
-        part = ids[k : k + m]
-        bad |= part == -2
-        out = (out << 21) | (part + 2)
-    out[bad] = -1
-    return out
 
+def runs(ordered: np.ndarray) -> np.ndarray:
+    """Where the runs of equal numbers start."""
+    return np.flatnonzero(np.concatenate((np.ones(min(1, len(ordered)), bool), ordered[1:] != ordered[:-1])))
 
-def frequent_ngrams(docs: DataFrame, codes, n: int, least: int, lower, min_rows: int = TABLE_ROWS) -> dict[int, int]:
-    """Counts of the n-grams of head words that occur ``least`` times or more over all texts.
 
-    ``lower`` is a broadcast array of the frequent (n-1)-grams: both ends of a frequent
-    n-gram are frequent, so nothing else is counted.
-    """
+PART = "bucket int, chunk bigint, path string, at bigint, size bigint, tokens bigint, keys binary, counts binary"
+ANSWER = "bucket int, chunk bigint, path string, at bigint, size bigint, tokens bigint, vocabulary bigint, totals binary"
 
-    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table_of, known = codes.value, lower.value
-        parts: list[np.ndarray] = []
-        size = 0
-        keys, counts = np.empty(0, np.int64), np.empty(0, np.int64)
-
-        def add_up():
-            nonlocal keys, counts, size
-            new, times = np.unique(np.concatenate(parts or [np.empty(0, np.int64)]), return_counts=True)
-            parts.clear()
-            size = 0
-            both, where = np.unique(np.concatenate((keys, new)), return_inverse=True)
-            counts = np.bincount(where, np.concatenate((counts, times)), len(both)).astype(np.int64)
-            keys = both
-
-        def is_known(x: np.ndarray) -> np.ndarray:
-            at = np.minimum(np.searchsorted(known, x), len(known) - 1)
-            return known[at] == x
 
-        for batch in batches:
-            for text in utf8_column(batch, "text"):
-                ids = coded(text, table_of)
-                grams = pack(ids, n)
-                if n > 2 and len(grams):
-                    ends = pack(ids, n - 1)
-                    grams = grams[is_known(ends[:-1]) & is_known(ends[1:])] if len(known) else grams[:0]
-                grams = grams[grams >= 0]
-                parts.append(grams)
-                size += len(grams)
-                if size > min_rows:
-                    add_up()
-                    if len(keys) > min_rows:
-                        yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(counts)], ["gram", "c"])
-                        keys, counts = keys[:0], counts[:0]
-        add_up()
-        yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(counts)], ["gram", "c"])
-
-    found = docs.select("text").mapInArrow(kernel, "gram bigint, c bigint").groupBy("gram").agg(F.sum("c").alias("c"))
-    rows = found.where(F.col("c") >= least).toArrow()
-    return dict(zip(rows.column("gram").to_pylist(), rows.column("c").to_pylist(), strict=True))
-
-
-class BackoffAutomaton:
-    """Smoothed n-grams as states, with arcs by word and one failure arc a state.
-
-    A state is a context (a tuple of codes packed as in ``pack``); 0 is the empty one. An
-    arc's weight is the log10 of the discounted share of its word after the context; a
-    failure arc drops the oldest word and pays the mass that the arcs left, shared over
-    the words without an arc. The empty state weighs words by (c+1)/(N+V+1): a head word's
-    weight is in ``base``; for any other word the caller adds it. Probabilities of all words
-    and one unknown word sum to 1 in every state.
-    """
+def rows_of(schema: str, rows: list[tuple]) -> pa.RecordBatch:
+    kinds = {"int": pa.int32(), "bigint": pa.int64(), "string": pa.string(), "binary": pa.binary()}
+    fields = [c.split() for c in schema.split(", ")]
+    return pa.RecordBatch.from_arrays([pa.array(c, kinds[k]) for c, (_, k) in zip(zip(*rows, strict=True), fields, strict=True)], [n for n, _ in fields])
 
-    def __init__(self, base: list[float], levels: list[dict[int, int]], contexts: dict[int, int]):
-        self.base = base
-        self.arcs: dict[int, dict[int, tuple[float, int]]] = {}
-        self.fail: dict[int, tuple[int, float]] = {}
-        counts = [contexts, *levels]
-        self.states = {g for level in levels[:-1] for g in level if g & 0x1FFFFF != END_ID + 2} | set(contexts)
-        for n in range(1, len(counts)):
-            by: dict[int, list[tuple[int, int]]] = {}
-            for gram, c in counts[n].items():
-                by.setdefault(gram >> 21, []).append((gram & 0x1FFFFF, c))
-            for context, next_words in by.items():
-                if context not in self.states:
-                    continue
-                total, weight, lower = counts[n - 1].get(context, 0), 0.0, 0.0
-                back = self.shorter(context, n)
-                arcs = []
-                for w, c in next_words:
-                    p = (c - DISCOUNT) / total
-                    weight += p
-                    lower += 10 ** self.weigh(back, w - 2)[0]
-                    arcs.append((w - 2, math.log10(p)))
-                self.fail[context] = (back, math.log10(max(1e-9, 1 - weight) / max(1e-9, 1 - lower)))
-                self.arcs[context] = {w: (p, self.longest((context << 21) | (w + 2), n + 1)) for w, p in arcs}
-
-    def plain(self) -> dict:
-        """The parts as built-in types, which travel without this class."""
-        return dict(vars(self))
-
-    @classmethod
-    def of(cls, parts: dict) -> BackoffAutomaton:
-        out = cls.__new__(cls)
-        out.__dict__.update(parts)
-        return out
-
-    def shorter(self, state: int, n: int) -> int:
-        """The longest known context that ends like this one of n words, without its first."""
-        return self.longest(state & ((1 << 21 * (n - 1)) - 1), n - 1) if n > 1 else 0
-
-    def longest(self, gram: int, n: int) -> int:
-        while n and gram not in self.states:
-            n -= 1
-            gram &= (1 << 21 * n) - 1
-        return gram if n else 0
-
-    def weigh(self, state: int, word: int) -> tuple[float, int]:
-        """log10 P(word | state) and the next state. A word outside the head (-2) pays the failure arcs alone."""
-        paid = 0.0
-        while True:
-            arc = self.arcs.get(state, {}).get(word)
-            if arc:
-                return paid + arc[0], arc[1]
-            if not state:
-                return (paid, 0) if word == -2 else (paid + self.base[word], self.longest(word + 2, 1))
-            state, cost = self.fail.get(state) or (self.shorter(state, -(-state.bit_length() // 21)), 0.0)
-            paid += cost
-
-    def linked(self) -> list:
-        """The start state with all that it leads to, linked for walking: a state is [arcs, shorter state, failure weight].
-
-        The empty state has an arc for every head word and for -2, so every walk down the
-        failure arcs ends there. Arcs are linked in place; weigh() no longer works then.
-        """
-        rows: dict[int, list] = {s: [self.arcs.get(s, {}), None, 0.0] for s in (*self.states, 0)}
-        for state, row in rows.items():
-            if state:
-                back, row[2] = self.fail.get(state) or (self.shorter(state, -(-state.bit_length() // 21)), 0.0)
-                row[1] = rows[back]
-                for word, (p, to) in row[0].items():
-                    row[0][word] = p, rows[to]
-        rows[0][0] = {w: (p, rows[self.longest(w + 2, 1)]) for w, p in enumerate(self.base)} | {-2: (0.0, rows[0])}
-        return rows[self.longest(START + 2, 1)]
-
-
-def walk(start: list, ids: list[int]) -> float:
-    """Sum of weights along a text's codes, from a linked start state: once left to right, down failure arcs where a word has no arc."""
-    row, total = start, 0.0
-    for word in ids:
-        step = row[0].get(word)
-        while step is None:
-            total += row[2]
-            row = row[1]
-            step = row[0].get(word)
-        total += step[0]
-        row = step[1]
-    return total
-
-
-def frequent_words(words: DataFrame, most: int) -> list[tuple[bytes, int]]:
-    """At most ``most`` words, each more frequent than any other word, the most frequent first.
-
-    A histogram of counts in sixteenths of an octave (about a thousand rows) tells where to
-    cut; then just those words come to the driver.
-    """
-    step = F.floor(F.log2("c") * 16)
-    left, cut = most, None
-    for r in sorted(words.groupBy(step.alias("step")).agg(F.count("*").alias("n")).collect(), reverse=True):
-        left -= r["n"]
-        if left < 0:
-            break
-        cut = r["step"]
-    found = words.where(step >= cut).collect() if cut is not None else []
-    return sorted(((bytes(r["word"]), r["c"]) for r in found), key=lambda x: (-x[1], x[0]))
-
-
-def fit(train: DataFrame, order: int = ORDER, min_share: float = MIN_SHARE, head_words: int = HEAD_WORDS):
-    """The model of all texts of ``train``: (unigram table, head words, N, V, automaton). Everything is counted over all texts."""
-    sc = train.sparkSession.sparkContext
-    words = materialize(unigram_counts(train), "unigrams")
-    n, v = words.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count_if(F.col("c") > 0)).first()
-    words = words.where("c > 0")
-    head = frequent_words(words.where(F.col("word") != F.lit(END)), head_words)
-    ends = words.where(F.col("word") == F.lit(END)).first()
-    head = [(END, ends[1] if ends else 0), *head]
-    codes = {w: i for i, (w, _) in enumerate(head)}
-    base = [math.log10((c + 1) / (n + v + 1)) for _, c in head]
-    least = max(MIN_COUNT, math.ceil(min_share * n))
-    contexts = {i + 2: c for i, (_, c) in enumerate(head) if c >= least and i != END_ID} | ({START + 2: head[0][1]} if head[0][1] else {})
-    levels: list[dict[int, int]] = []
-    shared = sc.broadcast({w: i for w, i in codes.items() if head[i][1] >= least})
-    for k in range(2, order + 1):
-        known = np.array(sorted(levels[-1] if levels else contexts), np.int64)
-        levels.append(frequent_ngrams(train, shared, k, least, sc.broadcast(known)) if len(known) else {})
-    return words, head, n, v, BackoffAutomaton(base, levels, contexts)
-
-
-def scored(docs: DataFrame, model, id_col: str = "doc_id") -> DataFrame:
-    """Per document: id, n_tokens, n_known, base_score, score (log10) of the whole text; a null text is its end alone.
-
-    Head words are weighed on the walk; the keys of the others go by shuffle to the word
-    table and come back as sums, so no table that grows with the corpus is broadcast.
+
+def asked(docs: DataFrame, folder: str, order: int, bits: int, chunk_bytes: int) -> DataFrame:
+    """docs (_id, _text, _learn) -> PART rows: a chunk's distinct n-grams of a bucket, with its own counts if it is learnt from.
+
+    The chunks' texts go to files of the shared folder, one a task attempt, for the walk.
     """
-    words, head, n, v, automaton = model
-    spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast((automaton.plain(), {w: i for i, (w, _) in enumerate(head)}, [c > 0 for _, c in head]))
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts, codes, known = shared.value
-        if "start" not in parts:  # the worker keeps it for its next task
-            parts["start"] = BackoffAutomaton.of(parts).linked()
-        start, get = parts["start"], codes.get
-        base, known = np.array([*parts["base"], 0.0, 0.0]), np.array([*known, False, False])  # -2 adds nothing
+        from pyspark import TaskContext
+
+        place, base = fs.FileSystem.from_uri(folder)
+        task = TaskContext.get()
+        name = f"part-{task.partitionId():06d}-{task.taskAttemptId()}"
+        words = WordKeys()
+        held: dict[bool, tuple[list, list[bytes]]] = {True: ([], []), False: ([], [])}
+        sizes, made, written, out, id_type = {True: 0, False: 0}, 0, 0, None, None
+        edges = np.arange(1 << bits, dtype=np.uint64) << np.uint64(64 - bits) if bits else np.zeros(1, np.uint64)
+
+        def chunk(learn: bool) -> Iterator[pa.RecordBatch]:
+            nonlocal made, written, out
+            ids, texts = held[learn]
+            held[learn], sizes[learn] = ([], []), 0
+            if out is None:
+                place.create_dir(base, recursive=True)
+                out = place.open_output_stream(f"{base}/{name}", compression=None)
+            batch = pa.RecordBatch.from_arrays([pa.array(ids, id_type), pa.array(texts, pa.large_binary())], ["id", "text"])
+            sink = pa.BufferOutputStream()
+            with pa.ipc.new_stream(sink, batch.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as writer:
+                writer.write_batch(batch)
+            data = sink.getvalue()
+            out.write(data)
+            keys, starts = words.sequences(texts)
+            ordered = np.sort(np.concatenate([k[v] for k, v in ngrams(keys, starts, order)]))
+            first = runs(ordered)
+            distinct, counts = ordered[first], np.diff(np.append(first, len(ordered)))
+            cuts = np.append(np.searchsorted(distinct, edges), len(distinct))
+            tokens = len(keys) - len(texts) if learn else 0
+            rows = []
+            for b in np.flatnonzero(np.diff(cuts)).tolist():
+                mine = slice(cuts[b], cuts[b + 1])
+                rows.append((b, (task.partitionId() << 32) + made, f"{folder}/{name}", written, data.size, tokens, packed(distinct[mine], True), packed(counts[mine]) if learn else None))
+                tokens = 0
+            written += data.size
+            made += 1
+            yield rows_of(PART, rows)
+
         for batch in batches:
-            cols: list[list] = [[], [], [], [], [], []]
-            for text in utf8_column(batch, "text"):
-                split = text.lower().split()
-                ids = [get(w, -2) for w in split]
-                ids.append(END_ID)
-                at = np.array(ids)
-                other = Counter([split[i] for i in np.flatnonzero(at == -2).tolist()])
-                row = (len(ids), int(known[at].sum()), float(base[at].sum()), walk(start, ids), [word_key(w) for w in other], list(other.values()))
-                for c, x in zip(cols, row, strict=True):
-                    c.append(x)
-            kinds = [pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.list_(pa.int64()), pa.list_(pa.int32())]
-            arrays = [pa.array(c, k) for c, k in zip(cols, kinds, strict=True)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:2], *arrays], names)
-
-    names = ["_row", "_id", "n_tokens", "n_known", "base", "walked", "keys", "times"]
-    numbered = docs.select(F.monotonically_increasing_id().alias("_row"), F.col(id_col).alias("_id"), "text")
-    walked = numbered.mapInArrow(kernel, f"_row bigint, _id {numbered.dtypes[1][1]}, n_tokens bigint, n_known bigint, base double, walked double, keys array<bigint>, times array<int>")
-    walked = materialize(walked, "walked")
-    counted = keyed(words)
-    tail = walked.where(F.size("keys") > 0).select("_row", F.inline(F.arrays_zip("keys", "times")))
-    tail = tail.join(counted, tail["keys"] == counted["key"], "left")
-    weight = F.log10((F.coalesce("c", F.lit(0)) + 1) / F.lit(float(n + v + 1)))
-    sums = tail.groupBy("_row").agg(F.sum(F.col("times") * weight).alias("tail"), F.sum(F.when(F.col("c").isNotNull(), F.col("times")).otherwise(0)).alias("known"))
-    out = walked.drop("keys", "times").join(sums, "_row", "left")
-    rest = F.coalesce("tail", F.lit(0.0))
-    return out.select(
-        F.col("_id").alias(id_col), "n_tokens", (F.col("n_known") + F.coalesce("known", F.lit(0))).alias("n_known"),
-        F.lit(n).cast("long").alias("train_tokens"), (F.col("base") + rest).alias("base_score"), (F.col("walked") + rest).alias("score"),
-    )
-
-
-def keyed(words: DataFrame) -> DataFrame:
-    """(key, c) of the word table, by the same key as the walk's."""
+            id_type = batch.schema.field(0).type
+            for doc, text, learn in zip(batch.column(0).to_pylist(), utf8_column(batch, "_text"), batch.column(2).to_pylist(), strict=True):
+                held[learn][0].append(doc)
+                held[learn][1].append(text)
+                sizes[learn] += len(text) + 2
+                if sizes[learn] >= chunk_bytes:
+                    yield from chunk(learn)
+        for learn in held:
+            if held[learn][0]:
+                yield from chunk(learn)
+        if out is not None:
+            out.close()
+
+    return docs.mapInArrow(kernel, PART)
+
+
+def grouped(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[list[dict]]:
+    """Rows of one key after another, of batches in which a key's rows stand together."""
+    rows: list[dict] = []
+    for batch in batches:
+        for i in range(batch.num_rows):
+            row = {n: c[i].as_py() for n, c in zip(batch.schema.names, batch.columns, strict=True)}
+            if rows and rows[0][key] != row[key]:
+                yield rows
+                rows = []
+            rows.append(row)
+    if rows:
+        yield rows
+
+
+def answered(parts: DataFrame, buckets: int) -> DataFrame:
+    """ANSWER rows: for each chunk and bucket the totals over all learnt chunks, in the order of the keys sent; a bucket's first row has its vocabulary."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keys = [word_key(w) for w in batch.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), batch.column(1)], ["key", "c"])
+        for rows in grouped(batches, "bucket"):
+            keys = [unpacked(r["keys"], True) for r in rows]
+            lengths = [len(k) for k in keys]
+            own = np.concatenate([unpacked(r["counts"]) if r["counts"] else np.zeros(n, np.uint64) for r, n in zip(rows, lengths, strict=True)])
+            keys = np.concatenate(keys)
+            order = np.argsort(keys)
+            ordered = keys[order]
+            first = runs(ordered)
+            totals = np.add.reduceat(own[order], first)
+            vocabulary = int(np.count_nonzero((ordered[first] & np.uint64(3) == 1) & (totals > 0)))
+            back = np.empty(len(keys), np.uint64)
+            back[order] = np.repeat(totals, np.diff(np.append(first, len(keys))))
+            out, at = [], 0
+            for r, n in zip(rows, lengths, strict=True):
+                out.append((r["bucket"], r["chunk"], r["path"], r["at"], r["size"], r["tokens"], 0 if at else vocabulary, packed(back[at : at + n])))
+                at += n
+            yield rows_of(ANSWER, out)
+
+    return parts.repartition(buckets, "bucket").sortWithinPartitions("bucket", "chunk").mapInArrow(kernel, ANSWER)
+
+
+class Automaton:
+    """The backoff automaton of an order-n model, as far as the n-grams of some texts reach.
+
+    States are the contexts of up to n-1 words that were seen; 0 words is the root. From a
+    state an arc leads on by each word seen after it, at the log10 of the word's smoothed
+    share; the failure arc drops the oldest word and pays what the prior leaves for unseen
+    words. The root has an arc for every word and one for the unknown. A word's share after a
+    context seen c times is (times seen there + prior * share after the shorter context) /
+    (c + prior), so the probabilities in every state sum to 1 over the vocabulary and the unknown.
+    """
 
-    return words.select("word", "c").mapInArrow(kernel, "key bigint, c bigint")
+    def __init__(self, seen: list[np.ndarray], after: list[np.ndarray], tokens: int, vocabulary: int, prior: float = PRIOR):
+        """seen[n]: how often the n+1 words that end at a place were seen; after[n]: how often the n words before it were."""
+        self.seen, self.after = seen, after
+        share = (seen[0] + 1.0) / (tokens + vocabulary + 1.0)
+        self.arcs, self.failures = [np.log10(share)], [np.zeros(len(share))]
+        for c, context in zip(seen[1:], after[1:], strict=True):
+            share = np.where(context > 0, (c + prior * share) / (context + prior), share)
+            self.arcs.append(np.log10(share))
+            self.failures.append(np.log10(prior / (context + prior)))
+
+    def walk(self) -> np.ndarray:
+        """Log10 weight paid at each place.
+
+        The state before a place is the longest seen context there, whatever was paid
+        before, so all places take their arcs in step: where the state has no arc for the
+        word, its failure arc is paid and the shorter state asked.
+        """
+        paid = np.zeros(len(self.arcs[0]))
+        left = np.ones(len(paid), bool)
+        for n in range(len(self.arcs) - 1, 0, -1):
+            state = left & (self.after[n] > 0)
+            taken = state & (self.seen[n] > 0)
+            paid[taken] += self.arcs[n][taken]
+            left &= ~taken
+            failed = state & ~taken
+            paid[failed] += self.failures[n][failed]
+        paid[left] += self.arcs[0][left]
+        return paid
+
+
+def totals_at(keys: np.ndarray, starts: np.ndarray, order: int, totals: np.ndarray) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """seen and after of Automaton at every place, from the totals of the distinct n-grams in key order."""
+    grams = ngrams(keys, starts, order)
+    flat = np.concatenate([k[v] for k, v in grams])
+    by = np.argsort(flat)
+    first = runs(flat[by])
+    of = np.empty(len(flat))
+    of[by] = np.repeat(totals.astype(np.float64), np.diff(np.append(first, len(flat))))
+    seen, at = [], 0
+    for _, valid in grams:
+        c = np.zeros(len(keys))
+        n = int(np.count_nonzero(valid))
+        c[valid] = of[at : at + n]
+        at += n
+        seen.append(c)
+    return seen, [np.zeros(len(keys)), *[np.concatenate(([0.0], c[:-1])) for c in seen[:-1]]]
+
+
+SCORES = "n_tokens bigint, n_known bigint, base_score double, score double"
+
+
+def walked(answers: DataFrame, chunks: int, order: int, tokens: int, vocabulary: int, prior: float, id_col: str, id_type: str) -> DataFrame:
+    """id and SCORES of every text, a chunk at a time."""
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words = WordKeys()
+        for rows in grouped(batches, "chunk"):
+            place, name = fs.FileSystem.from_uri(rows[0]["path"])
+            with place.open_input_file(name) as file:
+                file.seek(rows[0]["at"])
+                texts = pa.ipc.open_stream(file.read(rows[0]["size"])).read_all()
+            keys, starts = words.sequences(texts.column(1).to_pylist())
+            seen, after = totals_at(keys, starts, order, np.concatenate([unpacked(r["totals"]) for r in rows]))
+            automaton = Automaton(seen, after, tokens, vocabulary, prior)
+            word = np.ones(len(keys))
+            word[starts[:-1]] = 0
+            cuts = starts[:-1]
+            sums = [np.add.reduceat(x * word, cuts) for x in (word, seen[0] > 0, automaton.arcs[0], automaton.walk())]
+            kinds = [pa.int64(), pa.int64(), pa.float64(), pa.float64()]
+            cols = [pa.array(x.astype(np.int64) if k == pa.int64() else x, k) for x, k in zip(sums, kinds, strict=True)]
+            yield pa.RecordBatch.from_arrays([texts.column(0).combine_chunks(), *cols], [id_col, *[c.split()[0] for c in SCORES.split(", ")]])
+
+    rows = answers.select("chunk", "bucket", "path", "at", "size", "totals").repartition(chunks, "chunk").sortWithinPartitions("chunk", "bucket")
+    return rows.mapInArrow(kernel, f"`{id_col}` {id_type}, {SCORES}")
+
+
+def scored(
+    docs: DataFrame, learn: Column, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER, prior: float = PRIOR, chunk_bytes: int = CHUNK_BYTES, bucket_bytes: int = BUCKET_BYTES
+) -> DataFrame:
+    """Per document: id, n_tokens, n_known, train_tokens, base_score, score (log10) of the whole text under the n-grams of the rows where ``learn`` is true.
+
+    A null text is its end alone; null, equal and repeated ids are rows like others; a null
+    ``learn`` learns nothing; an empty table gives no rows; a corpus to learn from that is
+    empty leaves the unknown word alone, at weight 0. Exact but for collisions of 62-bit keys
+    (10^9 distinct n-grams: one pair in nine runs). docs should be a stored table: if a lost
+    task reads it again, it must find the same rows.
+    """
+    spark = docs.sparkSession
+    rows = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), F.coalesce(learn, F.lit(False)).alias("_learn"))
+    size = rows.agg(F.coalesce(F.sum(F.octet_length("_text")), F.lit(0)) + F.count("*")).first()[0]
+    bits = min(30, int(-(-size // bucket_bytes)).bit_length())
+    parts = asked(rows, work_path(spark, "chunks"), order, bits, chunk_bytes)
+    answers = materialize(answered(parts, 1 << bits), "answers")
+    tokens, vocabulary, chunks = answers.agg(F.coalesce(F.sum("tokens"), F.lit(0)), F.coalesce(F.sum("vocabulary"), F.lit(0)), F.count_distinct("chunk")).first()
+    out = walked(answers, max(1, chunks), order, tokens, vocabulary, prior, id_col, rows.dtypes[0][1])
+    return out.withColumn("train_tokens", F.lit(tokens).cast("long"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    model = fit(docs.where(~held_out(F.col("doc_id"))))
-    return scored(docs, model).withColumn("held_out", held_out(F.col("doc_id")))
-
-
-#: What SQL can express of the contract; score is compared with a brute-force automaton in the tests.
-BASE_SQL = """
-WITH tokens AS (
-  SELECT doc_id, unnest(list_append(regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+'), '')) AS w
-  FROM documents)
-SELECT w, count(*) AS c FROM tokens GROUP BY w
-"""
+    found = scored(docs, ~held_out(F.col("doc_id")))
+    return found.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")

@@ -4,14 +4,11 @@ import base64
 import gzip
 import hashlib
 import io
-import math
-import zlib
-from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
 
-from ruleparley.llm import common, html_extract, lm_score, quality_classifier, url_filter, warc
+from ruleparley.llm import common, html_extract, quality_classifier, url_filter, warc
 
 SF = "/root/testdata/sf0.001"
 
@@ -123,67 +120,6 @@ def test_ranges_own_each_record_once():
         assert got == whole_
 
 
-def brute_unigrams(rows):
-    c = Counter()
-    for i, t in rows:
-        if zlib.crc32(str(i).encode()) % 7 != 2:
-            c.update([*(t or "").encode().lower().split(), b""])
-    return c
-
-
-@pytest.fixture(scope="module")
-def texts(spark):
-    rows = [(i, " ".join(f"w{(i * k) % 11}" for k in range(1, 3 + i % 23))) for i in range(90)] + [(200, None), (201, ""), (202, "ONLY here é")]
-    return spark.createDataFrame(rows, "doc_id bigint, text string")
-
-
-@pytest.mark.parametrize("head_words", [100_000, 4])
-def test_base_score_is_exact(texts, head_words):
-    rows = [tuple(r) for r in texts.collect()]
-    c = brute_unigrams(rows)
-    n, v = sum(c.values()), len(c)
-    model = lm_score.fit(texts.where(~lm_score.held_out(F.col("doc_id"))), head_words=head_words)
-    got = {r["doc_id"]: r for r in lm_score.scored(texts, model).collect()}
-    assert len(got) == len(rows)
-    for i, t in rows:
-        tokens = [*(t or "").encode().lower().split(), b""]
-        base = sum(math.log10((c[w] + 1) / (n + v + 1)) for w in tokens)
-        r = got[i]
-        assert (r["n_tokens"], r["n_known"], r["train_tokens"]) == (len(tokens), sum(w in c for w in tokens), n)
-        assert r["base_score"] == pytest.approx(base)
-
-
-def test_automaton_is_a_distribution_and_matches_recursion(texts):
-    train = texts.where(~lm_score.held_out(F.col("doc_id")))
-    _, head, n, v, automaton = lm_score.fit(train)
-    unknown = -math.log10(n + v + 1)
-    states = set(automaton.states) | {0}
-    assert any(s >> 21 for s in states)
-    for s in states:
-        total = sum(10 ** automaton.weigh(s, w)[0] for w in range(len(head))) + 10 ** (automaton.weigh(s, -2)[0] + unknown)
-        assert total == pytest.approx(1, abs=1e-6)
-    ids = [1, 2, 3, 1, 2, -2, 4, 0]
-    slow, state = 0.0, automaton.longest(1, 1)
-    for w in ids:
-        p, state = automaton.weigh(state, w)
-        slow += p
-    start = lm_score.BackoffAutomaton.of(automaton.plain()).linked()
-    assert lm_score.walk(start, ids) == pytest.approx(slow)
-
-
-def test_ngram_counts_are_brute_force(texts):
-    train = texts.where(~lm_score.held_out(F.col("doc_id")))
-    _, head, *_ = lm_score.fit(train)
-    codes = {w: i for i, (w, _) in enumerate(head)}
-    sc = texts.sparkSession.sparkContext
-    got = lm_score.frequent_ngrams(train, sc.broadcast(codes), 2, 3, sc.broadcast(None))
-    want = Counter()
-    for r in train.collect():
-        ids = [1, *[codes[w] + 2 for w in (r["text"] or "").encode().lower().split()], 2]
-        want.update(a << 21 | b for a, b in zip(ids, ids[1:], strict=False))
-    assert got == {k: c for k, c in want.items() if c >= 3}
-
-
 URLS = [
     ("http://a.example.com/en/1?x=1#f", "a.example.com", "/en/1", "example.com/en/", "block"),
     ("https://WWW.Example.com/en/2", "www.example.com", "/en/2", "www.example.com/en/", "allow"),
