@@ -26,15 +26,13 @@ ORDER = 3
 #: Strength of a state's prior: its shorter state's distribution counts like so many words seen after it.
 PRIOR = 20.0
 #: Bytes of text that a chunk gathers and that a bucket's keys stem from, about; they bound a task's memory (30 times as much).
-CHUNK_BYTES = 12 << 20
+CHUNK_BYTES = 6 << 20
 BUCKET_BYTES = 8 << 20
 #: Bytes of text whose words are hashed at once.
 BLOCK_BYTES = 1 << 20
 
 BLANKS = re.compile(rb"[\x20\x09-\x0D]")
 STEP = 0x9E3779B97F4A7C15
-#: Keys carry their n-gram's length in two bits; START, which no text contains, has 0 there.
-TAG_BITS = 2
 
 
 def held_out(id_col: Column) -> Column:
@@ -49,14 +47,16 @@ def mixed(x: np.ndarray) -> np.ndarray:
 
 
 def tagged(x: np.ndarray, n: int) -> np.ndarray:
-    return (x & ~np.uint64(3)) | np.uint64(n)
+    """Keys whose first two bits tell the length (0: START, which no text contains; 3: 3 or more); a word has 62 bits of hash, longer n-grams 54."""
+    x = (x >> np.uint64(2)) | np.uint64(min(n, 3) << 62)
+    return x & ~np.uint64(255) if n > 1 else x
 
 
-START, END = (mixed(np.array([v], np.uint64)) & ~np.uint64(3) | np.uint64(n) for v, n in ((1, 0), (2, 1)))
+START, END = (tagged(mixed(np.array([v], np.uint64)), n) for v, n in ((1, 0), (2, 1)))
 
 
 class WordKeys:
-    """64-bit keys (62 bits of hash) of words: each a polynomial over random numbers of its bytes, of whole blocks of text at once."""
+    """Keys of words: each a polynomial over random numbers of its bytes, of whole blocks of text at once."""
 
     def __init__(self):
         self.blank = np.zeros(256, bool)
@@ -118,7 +118,7 @@ def ngrams(keys: np.ndarray, starts: np.ndarray, order: int) -> list[tuple[np.nd
     for n in range(2, order + 1):
         before, there = out[-1]
         gram, valid = np.zeros_like(keys), np.zeros(len(keys), bool)
-        gram[1:] = tagged(mixed(before[:-1] * np.uint64(STEP) + keys[1:]), min(n, 3))
+        gram[1:] = tagged(mixed(before[:-1] * np.uint64(STEP) + keys[1:]), n)
         valid[1:] = there[:-1] & inside[1:]
         out.append((gram, valid))
     return out
@@ -244,7 +244,7 @@ def answered(parts: DataFrame, buckets: int) -> DataFrame:
             ordered = keys[order]
             first = runs(ordered)
             totals = np.add.reduceat(own[order], first)
-            vocabulary = int(np.count_nonzero((ordered[first] & np.uint64(3) == 1) & (totals > 0)))
+            vocabulary = int(np.count_nonzero((ordered[first] >> np.uint64(62) == 1) & (totals > 0)))
             back = np.empty(len(keys), np.uint64)
             back[order] = np.repeat(totals, np.diff(np.append(first, len(keys))))
             out, at = [], 0
@@ -300,18 +300,21 @@ class Automaton:
 def totals_at(keys: np.ndarray, starts: np.ndarray, order: int, totals: np.ndarray) -> tuple[list[np.ndarray], list[np.ndarray]]:
     """seen and after of Automaton at every place, from the totals of the distinct n-grams in key order."""
     grams = ngrams(keys, starts, order)
-    flat = np.concatenate([k[v] for k, v in grams])
-    by = np.argsort(flat)
-    first = runs(flat[by])
-    of = np.empty(len(flat))
-    of[by] = np.repeat(totals.astype(np.float64), np.diff(np.append(first, len(flat))))
-    seen, at = [], 0
-    for _, valid in grams:
-        c = np.zeros(len(keys))
-        n = int(np.count_nonzero(valid))
-        c[valid] = of[at : at + n]
-        at += n
-        seen.append(c)
+    seen, used = [], 0
+    for group in (grams[:1], grams[1:2], grams[2:]):  # as the keys' first bits order them
+        flat = np.concatenate([k[v] for k, v in group] or [keys[:0]])
+        by = np.argsort(flat)
+        sizes = np.diff(np.append(runs(flat[by]), len(flat)))
+        of = np.empty(len(flat))
+        of[by] = np.repeat(totals[used : used + len(sizes)].astype(np.float64), sizes)
+        used += len(sizes)
+        at = 0
+        for _, valid in group:
+            c = np.zeros(len(keys))
+            n = int(np.count_nonzero(valid))
+            c[valid] = of[at : at + n]
+            at += n
+            seen.append(c)
     return seen, [np.zeros(len(keys)), *[np.concatenate(([0.0], c[:-1])) for c in seen[:-1]]]
 
 
@@ -350,14 +353,14 @@ def scored(
 
     A null text is its end alone; null, equal and repeated ids are rows like others; a null
     ``learn`` learns nothing; an empty table gives no rows; a corpus to learn from that is
-    empty leaves the unknown word alone, at weight 0. Exact but for collisions of 62-bit keys
-    (10^9 distinct n-grams: one pair in nine runs). docs should be a stored table: if a lost
+    empty leaves the unknown word alone, at weight 0. Exact but for collisions of hashes: of
+    10^9 distinct words one pair in nine runs, of 10^9 n-grams 28 pairs. docs should be a stored table: if a lost
     task reads it again, it must find the same rows.
     """
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), F.coalesce(learn, F.lit(False)).alias("_learn"))
     size = rows.agg(F.coalesce(F.sum(F.octet_length("_text")), F.lit(0)) + F.count("*")).first()[0]
-    bits = min(30, int(-(-size // bucket_bytes)).bit_length())
+    bits = min(30, int(-(-size // bucket_bytes)).bit_length() + 1)  # a quarter of the key space is START's
     parts = asked(rows, work_path(spark, "chunks"), order, bits, chunk_bytes)
     answers = materialize(answered(parts, 1 << bits), "answers")
     tokens, vocabulary, chunks = answers.agg(F.coalesce(F.sum("tokens"), F.lit(0)), F.coalesce(F.sum("vocabulary"), F.lit(0)), F.count_distinct("chunk")).first()
