@@ -12,12 +12,13 @@ from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ruleparley.llm.common import lookup_join, materialize, table, utf8_column, work_path
+from ruleparley.llm.common import lookup_join, materialize, table, work_path
 
 #: Payloads of at least so many bytes are written once; later equal ones revisit the record.
 MIN_BYTES = 0
-#: Bytes of an archive that one reading task owns.
+#: Bytes of an archive that one reading task owns, and tasks at most; beyond, a task reads several ranges.
 RANGE_BYTES = 32 << 20
+READ_TASKS = 100_000
 READ_BYTES = 1 << 20
 MAGIC = b"\x1f\x8b\x08"
 RECORD = "page_id bigint, url string, record_type string, payload binary, payload_bytes bigint, payload_digest string, refers_to bigint"
@@ -47,23 +48,20 @@ def record(page_id: int | None, url: str | None, payload: bytes, refers_to: int
 
 
 def with_digests(pages: DataFrame, html_col: str = "html", id_col: str = "page_id", url_col: str = "url") -> DataFrame:
-    """_id, _url, _payload (UTF-8; null is empty) and _digest (raw SHA-1 and length, so that equal keys are equal payloads)."""
-
-    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            payloads = utf8_column(batch, "_html")
-            keys = [hashlib.sha1(p).digest() + len(p).to_bytes(8, "big") for p in payloads]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:2], pa.array(payloads, pa.binary()), pa.array(keys, pa.binary())], ["_id", "_url", "_payload", "_digest"])
-
-    rows = pages.select(F.col(id_col).cast("long").alias("_id"), F.col(url_col).cast("string").alias("_url"), F.col(html_col).alias("_html"))
-    return rows.mapInArrow(kernel, "_id bigint, _url string, _payload binary, _digest binary")
+    """_id, _url, _payload (UTF-8; null is empty) and _digest (SHA-1 and length, so that equal keys are equal payloads)."""
+    payload = F.coalesce(F.col(html_col).cast("binary"), F.lit(b""))
+    digest = F.concat_ws(":", F.sha1("_payload"), F.octet_length("_payload"))
+    rows = pages.select(F.col(id_col).cast("long").alias("_id"), F.col(url_col).cast("string").alias("_url"), payload.alias("_payload"))
+    return rows.withColumn("_digest", digest)
 
 
 def written(pages: DataFrame, folder: str, min_bytes: int = MIN_BYTES) -> DataFrame:
     """Write a record per page and return the manifest (path, bytes) of complete archives, one a task.
 
     Of equal payloads of at least ``min_bytes`` bytes the row with the largest id is the
-    response. An archive gets its name only when it is whole, under the task attempt that
+    response, and so is every row that repeats that id; null ids are smallest, and a group
+    that has no other is all responses. A null url is left out, a null html is empty, and
+    an empty table writes nothing. An archive gets its name only when it is whole, under the task attempt that
     wrote it; the manifest names just the attempts that Spark committed.
     """
     rows = with_digests(pages)
@@ -166,9 +164,10 @@ def parsed(data: bytes) -> tuple | None:
 
 
 def read(manifest: DataFrame, range_bytes: int = RANGE_BYTES, payloads: bool = True) -> DataFrame:
-    """RECORD rows of the archives in manifest (path, bytes), each read by byte ranges in tasks of their own."""
+    """RECORD rows of the archives in manifest (path, bytes), each read by byte ranges in as many tasks as there are ranges."""
+    n = manifest.agg(F.coalesce(F.sum(F.ceil(F.col("bytes") / F.lit(range_bytes))), F.lit(0)).cast("long")).first()[0]
     starts = F.explode(F.sequence(F.lit(0).cast("long"), F.greatest(F.col("bytes") - 1, F.lit(0)), F.lit(range_bytes).cast("long")))
-    ranges = manifest.where("bytes > 0").select("path", "bytes", starts.alias("start")).repartition("path", "start")
+    ranges = manifest.where("bytes > 0").select("path", "bytes", starts.alias("start")).repartition(max(1, min(n, READ_TASKS)), "path", "start")
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows: list[tuple] = []
