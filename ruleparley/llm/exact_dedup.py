@@ -31,10 +31,10 @@ def text_digests(docs: DataFrame, ids: list[str], text_col: str = "text") -> Dat
 
 
 class DigestIndex:
-    """A table of one row per distinct text (digest, keeper, group_size), bucketed and sorted by digest.
+    """A table (digest, keeper, group_size) bucketed and sorted by digest: a row per text and batch, with the keeper in the first.
 
-    Both sides of the anti-join are then laid out by digest: the index is read without a
-    shuffle, and only the digests of new data move. Batches append; nothing is rewritten.
+    Both sides of the anti-join are then laid out by digest: the index is read and summed up
+    without a shuffle, and only the digests of new data move. Batches append; nothing is rewritten.
     """
 
     def __init__(self, spark: SparkSession, name: str, path: str | None = None, buckets: int = BUCKETS):
@@ -44,11 +44,17 @@ class DigestIndex:
         return self.spark.catalog.tableExists(self.name)
 
     def rows(self) -> DataFrame:
-        return self.spark.table(self.name)
-
-    def unseen(self, groups: DataFrame) -> DataFrame:
-        """The groups whose digest the index lacks."""
-        return groups.join(self.rows(), "digest", "left_anti") if self.exists() else groups
+        """One row per distinct text: its keeper and how often it came so far."""
+        return self.spark.table(self.name).groupBy("digest").agg(F.max("keeper").alias("keeper"), F.sum("group_size").alias("group_size"))
+
+    def fresh(self, groups: DataFrame) -> DataFrame:
+        """What a batch's groups add: texts that the index lacks, and without a keeper the new copies of those it has."""
+        if not self.exists():
+            return groups
+        known = self.spark.table(self.name).select("digest").distinct()
+        unseen = groups.join(known, "digest", "left_anti")
+        again = groups.join(known, "digest", "left_semi").withColumn("keeper", F.lit(None).cast(groups.schema["keeper"].dataType))
+        return unseen.unionByName(again)
 
     def append(self, groups: DataFrame) -> None:
         """One file a bucket and batch, sorted by digest."""
@@ -64,13 +70,16 @@ def exact_dedup(docs: DataFrame, index: DigestIndex, ids: list[str] | None = Non
 
     Within a batch the row with the largest ids stays (nulls are smallest). A text that the
     index knows from an earlier batch is dropped wholly, and its keeper is the index's.
-    Null and empty texts are one group; an empty table adds nothing; other columns don't matter.
+    group_size counts all batches so far, this one too. Rows that share ids and text are all
+    kept or all dropped: pass ids that tell rows apart (common.identified). Null and empty
+    texts are one group; an empty table adds nothing; other columns don't matter.
     """
     ids = ids or ["doc_id"]
     digests = materialize(text_digests(docs, ids, text_col), "digests")
-    groups = digests.groupBy("digest").agg(F.max(F.struct(*ids)).alias("keeper"), F.count("*").alias("group_size"))
-    index.append(index.unseen(groups))
-    found = lookup_join(digests, index.rows(), "digest", "group_size")
+    groups = materialize(digests.groupBy("digest").agg(F.max(F.struct(*ids)).alias("keeper"), F.count("*").alias("group_size")), "groups")
+    index.append(index.fresh(groups))
+    known = groups.select("digest", F.col("group_size").alias("_batch")).join(index.rows(), "digest")
+    found = lookup_join(digests, known, "digest", "_batch").drop("_batch")
     return found.withColumn("kept", F.struct(*ids).eqNullSafe(F.col("keeper")))
 
 
@@ -82,12 +91,17 @@ def new_index(spark: SparkSession) -> DigestIndex:
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: of equal texts, the row with the largest doc_id stays."""
     rows, ids = identified(docs)
-    dropped = materialize(exact_dedup(rows, new_index(spark), ids).where("not kept").select(*ids), "equal_texts")
+    index = new_index(spark)
+    dropped = materialize(exact_dedup(rows, index, ids).where("not kept").select(*ids), "equal_texts")
+    index.drop()
     return without(rows, dropped, ids).select(*docs.columns)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = exact_dedup(table(spark, sf_dir, "documents"), new_index(spark))
+    rows, ids = identified(table(spark, sf_dir, "documents"))
+    index = new_index(spark)
+    found = materialize(exact_dedup(rows, index, ids), "kept")
+    index.drop()
     return found.select("doc_id", F.col("keeper.doc_id").alias("keep_id"), "group_size", "kept", F.lower(F.hex("digest")).alias("text_sha256"))
 
 
