@@ -159,11 +159,11 @@ def with_labels(rows: DataFrame, labels: DataFrame, id_col: str = "doc_id") -> D
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: rejected documents go. Cutoffs come from the labelled documents; the verdict is one pass without a shuffle of text."""
+    """Pipeline stage: rejected documents go. Documents are measured once and written with their measures; labels meet the measures alone, and no text is shuffled."""
     labels = table(spark, sf_dir, "labels").select("doc_id", "quality")
-    small = docs.select("doc_id", "text", stratum(docs).alias("stratum"))
-    holdout = materialize(with_labels(measured(small).drop("text"), labels), "holdout")
-    rows = measured(docs.select(F.struct(*docs.columns).alias("_doc"), "text", stratum(docs).alias("stratum")))
+    named = docs.select(F.struct(*docs.columns).alias("_doc"), "doc_id", "text", stratum(docs).alias("stratum"))
+    rows = materialize(measured(named).drop("text"), "measured")
+    holdout = with_labels(rows.drop("_doc"), labels)
     return judged(rows, certified_cutoffs(holdout)).where("kept").select("_doc.*")
 
 
