@@ -9,13 +9,16 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ruleparley.llm.common import table, utf8_column
+from ruleparley.llm.common import TEXT, materialize, table, utf8_column
 
 DIMENSIONS = 1 << 20
 #: Labelled rows that a fit takes at most: those of the smallest id hashes. More labels don't change the cost of a fit.
 SAMPLE_ROWS = 8000
+#: Distinct features that the sample's rows have together, at most: those of the smallest hashes that fit.
+SAMPLE_TERMS = 16_000_000
 #: Passes over the sample: as many as make this number of updates, within these bounds.
 UPDATES = 16_000
 PASSES = (2, 40)
@@ -78,11 +81,11 @@ def featurised(docs: DataFrame, keep: list[str], text_col: str = "text") -> Data
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache: dict[str, int] = {}
         for batch in batches:
-            pairs = [np.unique(features(t.decode(), cache), return_counts=True) for t in utf8_column(batch, "_text")]
+            pairs = [np.unique(features(t.decode(), cache), return_counts=True) for t in utf8_column(batch, TEXT)]
             cols = [pa.array([p[i].astype(np.int32) for p in pairs], pa.list_(pa.int32())) for i in (0, 1)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:n], *cols], [*batch.schema.names[:n], "at", "times"])
 
-    rows = docs.select(*keep, F.col(text_col).alias("_text"))
+    rows = docs.select(*keep, F.col(text_col).alias(TEXT))
     kinds = ", ".join(f"`{c}` {t}" for c, t in rows.dtypes[:n])
     return rows.mapInArrow(kernel, f"{kinds}, at array<int>, times array<int>")
 
@@ -90,16 +93,20 @@ def featurised(docs: DataFrame, keep: list[str], text_col: str = "text") -> Data
 def fit(docs: DataFrame, labels: DataFrame, label_col: str = "quality", id_col: str = "doc_id", sample_rows: int = SAMPLE_ROWS) -> np.ndarray:
     """Weights (float32, the last is the bias) from at most ``sample_rows`` labelled rows outside the held-out fold.
 
-    Rows come in the order of a hash of their id. An id with several labels counts by the
-    largest; null ids and labels teach nothing. Without rows all weights are 0.
+    Rows come in the order of a hash of their id, and end before SAMPLE_TERMS features. An id
+    with several labels counts by the largest, one with several texts by the smallest text;
+    null ids and labels teach nothing, a null text is empty. Without rows all weights are 0.
     """
     order = F.xxhash64(F.lit("fit"), F.col("_id"))
     known = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull() & ~held_out(F.col(id_col)))
     known = known.groupBy(F.col(id_col).alias("_id")).agg(F.max(label_col).cast("int").alias("_y"))
     known = known.orderBy(order, "_id").limit(sample_rows)
-    rows = docs.join(F.broadcast(known), docs[id_col] == known["_id"]).select("_id", "_y", F.col("text"))
+    rows = docs.join(F.broadcast(known), docs[id_col] == known["_id"]).groupBy("_id", "_y").agg(F.min(F.coalesce("text", F.lit(""))).alias("text"))
     leader = Leader()
-    sample = featurised(rows, ["_id", "_y"]).toArrow()
+    found = materialize(featurised(rows, ["_id", "_y"]), "sample")
+    so_far = F.sum(F.size("at")).over(W.orderBy(F.xxhash64(F.lit("fit"), F.col("_id")), "_id").rowsBetween(W.unboundedPreceding, 0))
+    fitting = found.select("_id", "at").withColumn("_so_far", so_far).where(F.col("_so_far") <= SAMPLE_TERMS).select("_id")
+    sample = found.join(F.broadcast(fitting), "_id").select("_id", "_y", "at", "times").toArrow()
     order = np.argsort([zlib.crc32(str(i).encode()) for i in sample.column("_id").to_pylist()], kind="stable")
     ys = sample.column("_y").to_pylist()
     at, times = (sample.column(c).combine_chunks() for c in ("at", "times"))
@@ -116,7 +123,12 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "quality", id_col:
 
 
 def scored(docs: DataFrame, weights: np.ndarray, keep: list[str], text_col: str = "text") -> DataFrame:
-    """keep and score (0 to 1) of every whole text: the logistic of a sparse dot product. An empty or null text has the bias alone."""
+    """keep and score (0 to 1) of every whole text: the logistic of a sparse dot product.
+
+    An empty or null text has the bias alone; repeated rows score alike; an empty table gives
+    none; a kept column named score gives way.
+    """
+    keep = [c for c in keep if c.lower() != "score"]
     spark = docs.sparkSession
     shared, n = spark.sparkContext.broadcast(weights), len(keep)  # 4 MB whatever the data
 
@@ -124,7 +136,7 @@ def scored(docs: DataFrame, weights: np.ndarray, keep: list[str], text_col: str
         cache, w = {}, shared.value.astype(np.float64)
         for batch in batches:
             scores = []
-            for text in utf8_column(batch, "_text"):
+            for text in utf8_column(batch, TEXT):
                 z = 0.3 * w[-1]
                 found = features(text.decode(), cache)
                 if len(found):
@@ -134,7 +146,7 @@ def scored(docs: DataFrame, weights: np.ndarray, keep: list[str], text_col: str
                 scores.append(1 / (1 + np.exp(-z)))
             yield pa.RecordBatch.from_arrays([*batch.columns[:n], pa.array(scores, pa.float64())], [*batch.schema.names[:n], "score"])
 
-    rows = docs.select(*keep, F.col(text_col).alias("_text"))
+    rows = docs.select(*keep, F.col(text_col).alias(TEXT))
     kinds = ", ".join(f"`{c}` {t}" for c, t in rows.dtypes[:n])
     return rows.mapInArrow(kernel, f"{kinds}, score double")
 
