@@ -15,8 +15,9 @@ WORD = r"[^\x20\x09-\x0D]+"
 #: Keys that a skew-safe lookup broadcasts: a key outside the largest 256 holds under 1/256 of all rows.
 HEAVY_KEYS = 256
 
-#: Number of a row where ids don't tell rows apart.
+#: Number of a row where ids don't tell rows apart, and a kernel's text column: names that no table has.
 ROW = "_ruleparley_row"
+TEXT = "_ruleparley_text"
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -24,8 +25,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir; a local one only where it is unset (tests)."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints").rstrip("/")
+    """The folder that driver and executors share: spark.checkpoint.dir; a local one only where it is unset and the master is local (tests)."""
+    found = spark.conf.get("spark.checkpoint.dir", None)
+    if not found and not spark.sparkContext.master.startswith("local["):
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+    return (found or "file:///tmp/checkpoints").rstrip("/")
 
 
 def work_path(spark: SparkSession, name: str) -> str:

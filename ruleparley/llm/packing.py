@@ -212,9 +212,12 @@ class Packer:
         self.open, self.levels, self.counts, self.n_open = [[] for _ in range(self.size)], set(), [0] * self.size, 0
 
 
-def packed(docs: DataFrame, path: str | None = None, id_col: str = "doc_id", text_col: str = "text", size: int = WINDOW, with_ids: bool = False) -> DataFrame:
+def packed(docs: DataFrame, path: str | None = None, id_col: str = "doc_id", text_col: str = "text", size: int = WINDOW, with_ids: bool = False, max_open: int = MAX_OPEN) -> DataFrame:
     """One row per piece: the id, PIECES and with ``with_ids`` the piece's ids (array<int>).
 
+    ``max_open`` bounds the windows that a task holds open; past it the least filled are cut
+    to fill others, which moves pieces but loses none.
+
     Each task packs its own rows as they stream by; no rows move and a task holds its open
     windows alone. Ids of sequences carry the task's number, so a repeated task names them
     alike. A null text counts as empty: it is its end id alone. Null or equal doc_ids are
@@ -249,7 +252,7 @@ def packed(docs: DataFrame, path: str | None = None, id_col: str = "doc_id", tex
             return pa.RecordBatch.from_arrays(arrays, names)
 
         id_type, names = None, [id_col, "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", *["ids"] * with_ids]
-        packer = Packer(emit, TaskContext.get().partitionId() << 40, size)
+        packer = Packer(emit, TaskContext.get().partitionId() << 40, size, max_open)
         for batch in batches:
             id_type = batch.schema.field(0).type
             for doc, text in zip(batch.column(0).to_pylist(), utf8_column(batch, "_text"), strict=True):
