@@ -10,7 +10,7 @@ from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ruleparley.operators.counting import cand_of
+from ruleparley.operators.counting import label_of
 from ruleparley.spec import MiningResult
 
 
@@ -82,7 +82,7 @@ def register(spark: SparkSession) -> None:
 
 def views(result: MiningResult, prefix: str = "") -> None:
     """itemsets, rules and ledger as temporary views."""
-    named = cand_of(F.col("items")).alias("itemset")
+    named = label_of(F.col("items")).alias("itemset")
     result.itemsets.select(named, "items", "support").createOrReplaceTempView(f"{prefix}itemsets")
     result.rules.createOrReplaceTempView(f"{prefix}rules")
     result.ledger.createOrReplaceTempView(f"{prefix}ledger")

@@ -1,11 +1,13 @@
-"""Level-wise candidates."""
+"""Level-wise candidates. Items of a set are any ordered type: plain strings, or numbered items (id, item)."""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ruleparley.operators.counting import cand_of
+from ruleparley.operators.counting import label_of
 
 
 def first(tx: DataFrame) -> DataFrame:
@@ -30,6 +32,6 @@ def prune_step(joined: DataFrame, freq: DataFrame) -> DataFrame:
     return rows.join(known, "subset", "left_semi").groupBy("items", "k").agg(F.count("*").alias("n")).where("n = k").select("items")
 
 
-def next_candidates(freq: DataFrame) -> DataFrame:
-    """(cand, items) one item longer than the frequent (cand, items)."""
-    return prune_step(join_step(freq), freq).select(cand_of(F.col("items")).alias("cand"), "items")
+def next_candidates(freq: DataFrame, key: Callable[[Column], Column] = label_of) -> DataFrame:
+    """(cand, items) one item longer than the frequent (items)."""
+    return prune_step(join_step(freq), freq).select(key(F.col("items")).alias("cand"), "items")

@@ -1,4 +1,9 @@
-"""Local support counts. A candidate is known by its sorted items joined by '|'."""
+"""Local support counts.
+
+Inside a run an item is known by its number and a candidate by its items' numbers, so that
+no text can be mistaken for another; names come back at the end. Labels, names joined by
+'|', are for reading only.
+"""
 
 from __future__ import annotations
 
@@ -10,16 +15,43 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ruleparley.functions.hypothesis import locally_frequent
-from ruleparley.plans.durable import BROADCAST_ROWS
+from ruleparley.plans.durable import BROADCAST_ROWS, durable
 from ruleparley.spec import Threshold
 
 SEP = "|"
+#: Rows that the counting kernel looks at together, and hits that it gathers before adding up.
+BLOCK_ROWS = 65_536
+HITS = 4_000_000
 
 
-def cand_of(items: Column) -> Column:
+def label_of(items: Column) -> Column:
+    """Names of a set joined for reading; two sets can look alike if items contain the separator."""
     return F.array_join(items, SEP)
 
 
+def key_of(coded: Column) -> Column:
+    """Key of a set of numbered items (id, item)."""
+    return F.array_join(F.transform(coded, lambda s: s["id"].cast("string")), SEP)
+
+
+def names_of(coded: Column) -> Column:
+    return F.transform(coded, lambda s: s["item"])
+
+
+def numbered(items: DataFrame) -> DataFrame:
+    """(item, id) of distinct items: ids are dense and in the items' order. Only the rows per partition come to the driver."""
+    spark = items.sparkSession
+    sorted_rows = items.select("item").distinct().repartitionByRange("item").sortWithinPartitions("item")
+    placed = durable(sorted_rows.withColumn("_at", F.monotonically_increasing_id()))
+    part = F.shiftright("_at", 33)
+    sizes = placed.groupBy(part.alias("_part")).agg(F.count("*").alias("n")).orderBy("_part").collect()
+    starts = [(int(r["_part"]), sum(int(s["n"]) for s in sizes[:i])) for i, r in enumerate(sizes)]
+    offsets = spark.createDataFrame(starts, "_part bigint, _start bigint")
+    inside = F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))
+    rows = placed.withColumn("_part", part).join(F.broadcast(offsets), "_part")
+    return rows.select("item", (F.col("_start") + inside).cast("int").alias("id"))
+
+
 def singletons(tx: DataFrame) -> DataFrame:
     """(site, cand, x) of every item: each basket's items are distinct, so a count is a sum of ones, added up before the shuffle."""
     return tx.select("site", F.explode("items").alias("cand")).groupBy("site", "cand").agg(F.count("*").alias("x"))
@@ -28,17 +60,17 @@ def singletons(tx: DataFrame) -> DataFrame:
 def count_sql(tx: DataFrame, cands: DataFrame) -> DataFrame:
     """Built-in form: a basket's items meet the candidates' items; a candidate is in if all were met."""
     wanted = cands.select("cand", F.size("items").alias("k"), F.explode("items").alias("item"))
-    numbered = tx.select("site", "items", F.monotonically_increasing_id().alias("_row"))
-    rows = numbered.select("site", "_row", F.explode("items").alias("item"))
+    rows = tx.select("site", "items", F.monotonically_increasing_id().alias("_row")).select("site", "_row", F.explode("items").alias("item"))
     held = rows.join(wanted, "item").groupBy("_row", "site", "cand", "k").agg(F.count("*").alias("met")).where(F.col("met") == F.col("k"))
     return held.groupBy("site", "cand").agg(F.count("*").alias("x"))
 
 
 def count_arrow(tx: DataFrame, cands: DataFrame) -> DataFrame:
-    """Kernel form: bit columns of a batch are intersected along the sorted candidates, shared prefixes once.
+    """Kernel form: rows of a block are intersected along the sorted candidates, shared prefixes once.
 
-    A task sends one row per (site, candidate) it has met. The candidates go to every task;
-    their number is checked by the caller.
+    What a task keeps grows with the hits it has met, not with sites times candidates; it
+    sends sums of hits per (site, candidate). The candidates go to every task; their number
+    is checked by the caller.
     """
     rows = sorted((tuple(r["items"]), r["cand"]) for r in cands.select("items", "cand").collect())
     shared = tx.sparkSession.sparkContext.broadcast(rows)
@@ -47,44 +79,74 @@ def count_arrow(tx: DataFrame, cands: DataFrame) -> DataFrame:
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         wanted = shared.value
         items = {item: i for i, item in enumerate(sorted({x for c, _ in wanted for x in c}))}
-        totals: dict[str, np.ndarray] = {}
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            sites, places = np.unique(np.array(batch.column(0).to_pylist(), dtype=object).astype(str), return_inverse=True)
-            lists = batch.column(1)
-            owner = np.repeat(np.arange(batch.num_rows), np.diff(lists.offsets.to_numpy()))
-            codes = np.array([items.get(v, -1) for v in lists.flatten().to_pylist()], np.int64)
-            has = np.zeros((len(items), batch.num_rows), bool)
-            has[codes[codes >= 0], owner[codes >= 0]] = True
-            counts = np.zeros((len(sites), len(wanted)), np.int64)
-            path: list[tuple[str, np.ndarray]] = []
+        names: dict[str, int] = {}
+        parts: list[np.ndarray] = []
+        held, waiting, n_waiting = 0, [], 0
+
+        def sums() -> pa.RecordBatch:
+            nonlocal held
+            keys, x = np.unique(np.concatenate(parts or [np.empty(0, np.int64)]), return_counts=True)
+            parts.clear()
+            held = 0
+            by = list(names)
+            site = pa.array([by[k] for k in (keys // max(1, len(wanted))).tolist()], pa.string())
+            cand = pa.array([wanted[k][1] for k in (keys % max(1, len(wanted))).tolist()], pa.string())
+            return pa.RecordBatch.from_arrays([site, cand, pa.array(x.astype(np.int64), pa.int64())], ["site", "cand", "x"])
+
+        def block() -> None:
+            nonlocal held, waiting, n_waiting
+            site = np.array([names.setdefault(s, len(names)) for b in waiting for s in b.column(0).to_pylist()], np.int64)
+            sizes = np.concatenate([np.diff(b.column(1).offsets.to_numpy()) for b in waiting])
+            codes = np.array([items.get(v, -1) for b in waiting for v in b.column(1).flatten().to_pylist()], np.int64)
+            owner = np.repeat(np.arange(len(site)), sizes)[codes >= 0]
+            codes = codes[codes >= 0]
+            by = np.argsort(codes, kind="stable")
+            cuts = np.searchsorted(codes[by], np.arange(len(items) + 1))
+            rows_with = owner[by]
+            waiting, n_waiting = [], 0
+            path: list[tuple[str, np.ndarray, np.ndarray | None]] = []
             for i, (cand, _) in enumerate(wanted):
                 keep = 0
                 while keep < min(len(path), len(cand)) and path[keep][0] == cand[keep]:
                     keep += 1
                 del path[keep:]
                 for item in cand[keep:]:
-                    path.append((item, has[items[item]] & path[-1][1] if path else has[items[item]]))
-                counts[:, i] = np.bincount(places[path[-1][1]], minlength=len(sites))
-            for s, row in zip(sites.tolist(), counts, strict=True):
-                totals[s] = totals[s] + row if s in totals else row
-        out = [(s, int(j)) for s, row in totals.items() for j in np.flatnonzero(row)]
-        yield pa.RecordBatch.from_arrays(
-            [pa.array([s for s, _ in out], pa.string()), pa.array([wanted[j][1] for _, j in out], pa.string()), pa.array([int(totals[s][j]) for s, j in out], pa.int64())],
-            ["site", "cand", "x"],
-        )
+                    mine = rows_with[cuts[items[item]] : cuts[items[item] + 1]]
+                    if path:
+                        above = path[-1][2]
+                        if above is None:
+                            above = np.zeros(len(site), bool)
+                            above[path[-1][1]] = True
+                            path[-1] = (*path[-1][:2], above)
+                        mine = mine[above[mine]]
+                    path.append((item, mine, None))
+                hits = path[-1][1]
+                if len(hits):
+                    parts.append(site[hits] * len(wanted) + i)
+                    held += len(hits)
+
+        for batch in batches:
+            if batch.num_rows:
+                waiting.append(batch)
+                n_waiting += batch.num_rows
+            if n_waiting >= BLOCK_ROWS:
+                block()
+                if held > HITS:
+                    yield sums()
+        if waiting:
+            block()
+        yield sums()
 
     return tx.select(F.col("site").cast("string").alias("site"), "items").mapInArrow(kernel, schema).groupBy("site", "cand").agg(F.sum("x").alias("x"))
 
 
-def local_support(tx: DataFrame, cands: DataFrame, engine: str = "arrow") -> DataFrame:
-    """(site, cand, x) with x > 0 for candidates (cand, items). engine: arrow or sql; the same rows.
+def local_support(tx: DataFrame, cands: DataFrame, engine: str = "arrow", rows: int | None = None) -> DataFrame:
+    """(site, cand, x) with x > 0 for candidates (cand, items: names). engine: arrow or sql; the same rows.
 
     A site may span many tasks (a giant one is split like any other data); its counts are
     summed before anybody negotiates. Too many candidates for a task go the SQL way.
     """
-    if engine == "sql" or cands.count() > BROADCAST_ROWS:
+    if engine == "sql" or (cands.count() if rows is None else rows) > BROADCAST_ROWS:
         return count_sql(tx, cands)
     return count_arrow(tx, cands)
 
@@ -94,16 +156,12 @@ def activate(local: DataFrame, t: Threshold) -> DataFrame:
     return local.where(locally_frequent(F.col("x"), F.col("d"), t)).select("cand").distinct()
 
 
-def with_zeros(local: DataFrame, active: DataFrame, sites: DataFrame, n: int) -> DataFrame:
-    """(site, cand, x, d) of active candidates with a row for every one of the n sites.
+def zero_objectors(board: DataFrame, local: DataFrame, sites: DataFrame, t: Threshold, total: int) -> DataFrame:
+    """(site, cand, x = 0, d) of sites without any occurrence, made just for candidates on which they object.
 
-    A site without any occurrence has no row in the counts, yet may have to object to a
-    candidate. The missing rows are made from each candidate's list of absent sites.
+    Such a site expects nobody silent to add anything, so all of them object, alike, where the
+    public counts look frequent but do not reach the threshold by themselves.
     """
-    mine = local.join(active, "cand", "left_semi").select("site", "cand", "x", "d")
-    every = sites.agg(F.collect_list(F.struct("site", "d")).alias("every"))
-    present = mine.groupBy("cand").agg(F.collect_set("site").alias("present"), F.count("*").alias("n"))
-    short = present.where(F.col("n") < n).withColumn("_one", F.lit(1)).join(F.broadcast(every.withColumn("_one", F.lit(1))), "_one")
-    absent = F.filter("every", lambda s: ~F.array_contains(F.col("present"), s["site"]))
-    zeros = short.select("cand", F.explode(absent).alias("s")).select("s.site", "cand", F.lit(0).cast("long").alias("x"), "s.d")
-    return mine.unionByName(zeros)
+    doubtful = board.where((F.col("excess") >= 0) & (F.col("excess") < F.lit(t.num) * (F.lit(total) - F.col("d_g")))).select("cand")
+    pairs = doubtful.join(sites.select("site", "d"))
+    return pairs.join(local.select("site", "cand"), ["site", "cand"], "left_anti").select("site", "cand", F.lit(0).cast("long").alias("x"), "d")

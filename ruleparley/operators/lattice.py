@@ -41,10 +41,25 @@ def infer_confident(rule: Rule, whole_cap: Iterable[frozenset] | None = None) ->
     return {(x | a, x | b) for b in subsets for a in subsets if a < b}
 
 
+class Refuted:
+    """Rules known to fail, by an item of their whole, so that few are looked at."""
+
+    def __init__(self, rules: Iterable[Rule] = ()):
+        self.by_item: dict[object, list[Rule]] = {}
+        for rule in rules:
+            self.add(rule)
+
+    def add(self, rule: Rule) -> None:
+        self.by_item.setdefault(max(rule[1], default=None), []).append(rule)
+
+    def cover(self, rule: Rule) -> bool:
+        """Whether one has a larger (or the same) antecedent and a smaller (or the same) whole."""
+        x, y = rule
+        return any(x <= a and b <= y for item in (None, *y) for a, b in self.by_item.get(item, ()))
+
+
 def is_refuted(rule: Rule, refuted: Iterable[Rule]) -> bool:
-    """Whether a rule known to fail has a larger (or the same) antecedent and a smaller (or the same) whole."""
-    x, y = rule
-    return any(x <= a and b <= y for a, b in refuted)
+    return Refuted(refuted).cover(rule)
 
 
 def expand_frontier(rule: Rule, confident: bool, above: dict[frozenset, list[frozenset]]) -> list[Rule]:
@@ -67,7 +82,7 @@ class Walk:
 def walk(frequent: Iterable[frozenset], settle: Callable[[list[Rule]], set[Rule]], keep_trivial: bool = True) -> Walk:
     """Walk the lattice of ``frequent``; ``settle`` tells the confident of the rules it is given."""
     above = covers(frequent)
-    out, seen = Walk(), set()
+    out, seen, failed = Walk(), set(), Refuted()
     frontier: list[Rule] = [(frozenset(), frozenset())]
     while frontier:
         out.steps += 1
@@ -80,7 +95,7 @@ def walk(frequent: Iterable[frozenset], settle: Callable[[list[Rule]], set[Rule]
             elif rule in out.confident:
                 verdict[rule] = True
                 out.inferred += 1
-            elif is_refuted(rule, out.refuted):
+            elif failed.cover(rule):
                 verdict[rule] = False
                 out.silenced += 1
             else:
@@ -95,16 +110,17 @@ def walk(frequent: Iterable[frozenset], settle: Callable[[list[Rule]], set[Rule]
                     out.confident |= infer_confident(rule)
                 else:
                     out.refuted.add(rule)
+                    failed.add(rule)
             frontier += [r for r in expand_frontier(rule, sure, above) if keep_trivial or r[0] != r[1]]
     return out
 
 
 def negotiate_pruned(
-    frequent: list[tuple[str, ...]], local: DataFrame, sites: DataFrame, public: DataFrame, t: Threshold, schedule: Schedule, encoding: Encoding, include_empty_antecedent: bool = False
+    frequent: list[tuple[int, ...]], local: DataFrame, sites: DataFrame, public: DataFrame, t: Threshold, schedule: Schedule, encoding: Encoding, include_empty_antecedent: bool = False
 ) -> tuple[list[tuple[str, str]], DataFrame | None, Walk]:
-    """Confident rules (names of antecedent and whole), messages, and the walk's counts."""
+    """Confident rules (keys of antecedent and whole), messages, and the walk's counts. frequent: the numbers of each set's items."""
     spark = local.sparkSession
-    name = lambda s: SEP.join(sorted(s))
+    name = lambda s: SEP.join(map(str, sorted(s)))
     state: dict[str, DataFrame | None] = {"public": public, "ledger": None}
 
     def settle(rules: list[Rule]) -> set[Rule]:
@@ -120,4 +136,4 @@ def negotiate_pruned(
     return rules, state["ledger"], found
 
 
-__all__ = ["RULE_SEP", "Walk", "covers", "expand_frontier", "infer_confident", "is_refuted", "negotiate_pruned", "walk"]
+__all__ = ["RULE_SEP", "Refuted", "Walk", "covers", "expand_frontier", "infer_confident", "is_refuted", "negotiate_pruned", "walk"]

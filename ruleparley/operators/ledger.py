@@ -8,12 +8,13 @@ from pyspark.sql import functions as F
 
 from ruleparley.functions import hypothesis as h
 from ruleparley.functions.hypothesis import excess_support
+from ruleparley.operators.negotiate import QUIET
 from ruleparley.plans.durable import small
 from ruleparley.spec import Encoding, Threshold
 
 
 def bytes_of(kind: Column, encoding: Encoding) -> Column:
-    """Bytes of one message of a kind; a pass row stands for as many passes as its x."""
+    """Bytes of one message of a kind."""
     sizes = encoding.sizes()
     out = F.lit(0)
     for name, size in sizes.items():
@@ -21,37 +22,56 @@ def bytes_of(kind: Column, encoding: Encoding) -> Column:
     return out
 
 
-def _times() -> Column:
-    return F.when(F.col("kind") == "pass", F.col("x")).otherwise(1)
+def is_message() -> Column:
+    return ~F.col("kind").isin(*QUIET)
+
+
+def named(ledger: DataFrame, names: DataFrame) -> DataFrame:
+    """Ledger rows on one candidate with its items."""
+    return ledger.join(small(names.select("cand", "items")), "cand")
 
 
 def totals(ledger: DataFrame, encoding: Encoding, *dims: str) -> DataFrame:
-    """messages, bytes and passes per dims, from partial sums. Passes are no count messages."""
-    spoken = F.col("kind") != "pass"
+    """messages, bytes and passes per dims, from partial sums. Passes are no messages."""
+    many = lambda which: F.coalesce(F.sum(F.when(which, F.col("times"))), F.lit(0)).cast("long")
+    spent = F.sum(bytes_of(F.col("kind"), encoding) * F.col("times"))
     return ledger.groupBy(*dims).agg(
-        F.count_if(spoken).alias("messages"),
-        F.coalesce(F.sum(bytes_of(F.col("kind"), encoding) * _times()), F.lit(0)).cast("long").alias("bytes"),
-        F.coalesce(F.sum(F.when(~spoken, F.col("x"))), F.lit(0)).cast("long").alias("passes"),
+        many(is_message()).alias("messages"), F.coalesce(spent, F.lit(0)).cast("long").alias("bytes"), many(F.col("kind") == "pass").alias("passes")
     )
 
 
-def buffers(ledger: DataFrame, encoding: Encoding, size: int) -> DataFrame:
-    """(level, round, site, used, buffers, duplicates): a site flushes a buffer when it is full and at the end of its round.
+def behaviour(ledger: DataFrame) -> DataFrame:
+    """Per level: passes, buffers flushed by passing leaders, and changes of the leader; the same in rounds and in a ring."""
+    many = lambda kind: F.coalesce(F.sum(F.when(F.col("kind") == kind, F.col("times"))), F.lit(0)).cast("long")
+    return ledger.groupBy("level").agg(many("pass").alias("passes"), many("flush").alias("flushes"), many("leader").alias("leaders"))
+
+
+def buffers(ledger: DataFrame, encoding: Encoding, size: int | None) -> DataFrame:
+    """(level, round, site, used, buffers, duplicates): what each site sends in a round, in buffers of ``size`` bytes (None: one a message).
 
-    duplicates: what it said on candidates that others spoke on in the same round.
+    A buffer goes when it is full and, partly filled, at the end of a round, as what was said
+    must be heard before the next; finishing counts are a round of their own; a passing
+    leader flushes one buffer, with nothing in it where the round before sent all.
+    duplicates: statements on candidates on which others spoke in the same round.
     """
-    rows = ledger.where("kind <> 'pass' and site is not null and round is not null")
-    talked = rows.withColumn("_same", F.count("*").over(W.partitionBy("level", "round", "cand")))
-    used = F.sum(bytes_of(F.col("kind"), encoding))
-    by = talked.groupBy("level", "round", "site").agg(used.alias("used"), F.count_if(F.col("_same") > 1).alias("duplicates"))
-    return by.withColumn("buffers", F.ceil(F.col("used") / F.lit(size)).cast("long"))
+    rows = ledger.where("kind not in ('pass', 'leader')").withColumn("_one", F.when(F.col("kind") == "count", 1))
+    talked = rows.withColumn("_same", F.count("_one").over(W.partitionBy("level", "round", "cand")))
+    message, flushed = F.col("kind") != "flush", F.sum(F.when(F.col("kind") == "flush", F.col("times")).otherwise(0))
+    used = F.sum(bytes_of(F.col("kind"), encoding) * F.col("times"))
+    by = talked.groupBy("level", "round", "site").agg(
+        used.alias("used"), F.sum(F.when(message, F.col("times")).otherwise(0)).alias("_messages"), flushed.alias("_flushed"),
+        F.count_if((F.col("_same") > 1) & (F.col("kind") == "count")).alias("duplicates"),
+    )
+    full = F.col("_messages") if size is None else F.ceil(F.col("used") / F.lit(size)).cast("long")
+    return by.withColumn("buffers", full + F.col("_flushed")).drop("_messages", "_flushed")
 
 
-def utilisation(ledger: DataFrame, encoding: Encoding, size: int, passes: int = 0) -> DataFrame:
-    """buffers (and a flushed one a pass), used bytes and the mean used share."""
-    sums = buffers(ledger, encoding, size).agg(F.coalesce(F.sum("buffers"), F.lit(0)).alias("b"), F.coalesce(F.sum("used"), F.lit(0)).alias("used"), F.coalesce(F.sum("duplicates"), F.lit(0)).alias("duplicates"))
-    sent = F.col("b") + F.lit(passes)
-    return sums.select(sent.alias("buffers"), "used", "duplicates", F.try_divide(F.col("used").cast("double"), sent * F.lit(size)).alias("utilisation"))
+def utilisation(ledger: DataFrame, encoding: Encoding, size: int | None) -> DataFrame:
+    """buffers sent, used bytes, duplicates and the mean used share of a buffer (1 without buffers)."""
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0)).cast("long").alias(c)
+    sums = buffers(ledger, encoding, size).agg(total("buffers"), total("used"), total("duplicates"))
+    room = F.col("used") if size is None else F.col("buffers") * F.lit(size)
+    return sums.withColumn("utilisation", F.try_divide(F.col("used").cast("double"), room))
 
 
 def wasted(ledger: DataFrame, frequent: DataFrame, t: Threshold) -> DataFrame:
@@ -65,16 +85,36 @@ def wasted(ledger: DataFrame, frequent: DataFrame, t: Threshold) -> DataFrame:
     )
 
 
-def pr_above_potential(local: DataFrame, n_sites: int, t: Threshold) -> DataFrame:
-    """pairs above, all pairs, candidates above somewhere, all candidates: integer counts of local (site, cand, x, d)."""
+def wasted_bound(ledger: DataFrame, frequent: DataFrame, t: Threshold) -> DataFrame:
+    """violations of the bound on wasted messages, in a serial ledger: infrequent candidates whose strengthening evidence is outweighed even without the last weakening message.
+
+    Whoever weakens does so while the board says frequent, so before the last of them the
+    public excess was at least 0. With equal sites and mean distances that is
+    w - 1 <= s * strong / weak for s strengthening and w weakening messages.
+    """
+    said = ledger.where("kind = 'count'").join(small(frequent.select("cand")), "cand", "left_anti")
+    e = excess_support(F.col("x"), F.col("x2"), t)
+    by = said.groupBy("level", "cand").agg(F.sum(e).alias("_sum"), F.max_by(-e, F.when(e < 0, F.col("seq"))).alias("_last"))
+    return by.agg(F.count_if(F.col("_sum") + F.coalesce("_last", F.lit(0)) < 0).alias("violations"))
+
+
+def pr_above_potential(local: DataFrame, cands: DataFrame, n_sites: int, t: Threshold) -> DataFrame:
+    """pairs above, all pairs, candidates above somewhere, all candidates: integer counts over all candidates (cand), of local (site, cand, x, d) with x > 0."""
     above = h.locally_frequent(F.col("x"), F.col("d"), t)
-    per = local.groupBy("cand").agg(F.count_if(above).alias("a"))
+    per = cands.select("cand").join(local.groupBy("cand").agg(F.count_if(above).alias("a")), "cand", "left").fillna(0, ["a"])
     return per.agg(
         F.coalesce(F.sum("a"), F.lit(0)).alias("pairs_above"), (F.count("*") * F.lit(n_sites)).alias("pairs"),
         F.count_if(F.col("a") > 0).alias("potential"), F.count("*").alias("candidates"),
     )
 
 
+def influence(local: DataFrame) -> DataFrame:
+    """(cand, site, influence): how far a site's count would move the private guesses of all other sites with a count, summed. What the rating estimates."""
+    mine = local.select("cand", "site", F.col("x").alias("_x"), F.col("d").alias("_d"))
+    pairs = mine.join(local.select("cand", F.col("site").alias("_other"), "x", "d"), "cand").where(F.col("site") != F.col("_other"))
+    return pairs.groupBy("cand", "site").agg(F.sum(h.true_influence(F.col("_x"), F.col("_d"), F.col("x"), F.col("d"))).alias("influence"))
+
+
 def audit(ledger: DataFrame, local: DataFrame, t: Threshold, total: int) -> DataFrame:
     """violations of a support ledger: messages that were no disagreement against the board just before them, or said twice, or not the site's count.
 

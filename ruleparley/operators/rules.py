@@ -5,7 +5,6 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ruleparley.operators.counting import cand_of
 from ruleparley.plans.durable import small
 from ruleparley.spec import Threshold
 
@@ -20,18 +19,18 @@ def enumerate_rules(frequent: DataFrame) -> DataFrame:
 
 def from_counts(frequent: DataFrame, t: Threshold) -> DataFrame:
     """Confident rules (ante, whole, ante_support, support) of frequent (items, support)."""
-    counts = frequent.select(cand_of(F.col("items")).alias("cand"), F.col("support"))
+    counts = frequent.select("items", "support")
     rules = enumerate_rules(frequent.select("items"))
-    rules = rules.join(small(counts.withColumnRenamed("support", "ante_support")), cand_of(F.col("ante")) == F.col("cand")).drop("cand")
-    rules = rules.join(small(counts), cand_of(F.col("whole")) == F.col("cand")).drop("cand")
+    rules = rules.join(small(counts.withColumnsRenamed({"items": "ante", "support": "ante_support"})), "ante")
+    rules = rules.join(small(counts.withColumnRenamed("items", "whole")), "whole").select("ante", "whole", "ante_support", "support")
     return rules.where(F.lit(t.den) * F.col("support") >= F.lit(t.num) * F.col("ante_support"))
 
 
 def measures(rules: DataFrame, frequent: DataFrame, total: int) -> DataFrame:
     """rules with consequent, frequency, confidence, and (extensions) lift and leverage."""
-    counts = frequent.select(cand_of(F.col("items")).alias("cand"), F.col("support").alias("_then"))
+    counts = frequent.select(F.col("items").alias("consequent"), F.col("support").alias("_then"))
     out = rules.withColumn("consequent", F.array_except("whole", "ante"))
-    out = out.join(small(counts), cand_of(F.col("consequent")) == F.col("cand"), "left").drop("cand")
+    out = out.join(small(counts), "consequent", "left").select(*rules.columns, "consequent", "_then")
     n = F.lit(float(total))
     out = out.withColumns({"frequency": F.col("support") / n, "confidence": F.col("support") / F.col("ante_support")})
     lift = F.col("confidence") / (F.col("_then") / n)

@@ -1,28 +1,39 @@
-"""The experiments: sweeps of sites, thresholds, buffers and skew, ablations, and printed tables.
+"""The experiments: bytes, messages and utilisation against sites, thresholds, buffers and skew; ablations; printed tables.
 
-Every row of cost names its schedule: the answer does not depend on it, the price does.
+Sweeps replay a serial ring on counts (operators.replay); runs of the round forms go
+through mine(). The answer does not depend on how a run is scheduled, the price does.
 """
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import replace
 from functools import partial
 
-from pyspark.sql import DataFrame, SparkSession
+import pandas as pd
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ruleparley.operators import ledger
+from ruleparley.operators import counting, ledger, sites
 from ruleparley.operators.miner import mine
+from ruleparley.operators.replay import MEASURES, frames
+from ruleparley.operators.replay import replay as replayed
 from ruleparley.plans.durable import durable
-from ruleparley.plans.runs import Fixture, placed, spec_of
-from ruleparley.spec import Encoding, MiningSpec, Schedule
+from ruleparley.plans.runs import MADE, Fixture, placed, spec_of
+from ruleparley.spec import Encoding, MiningSpec, Schedule, Threshold
 
 FIVE = ("all_counts", "polling_site", "negotiated", "leader_gated", "threshold_only")
+SIX = (*FIVE, "combined")
+SITES = (8, 16, 32, 52, 56, 64)
+SUPPORTS = (3, 6, 12, 30)
 COST = "method string, fixture string, n_sites int, support int, schedule string, candidates long, frequent long, messages long, bytes long, passes long, rounds long"
+SWEEP = "fixture string, n_sites int, support int, buffer_bytes int, method string, " + ", ".join(f"{m} long" for m in MEASURES) + ", utilisation double"
 SERIAL = Schedule(kind="serial")
-#: Independent runs of a sweep that are in flight at once: rounds are many small jobs, and each waits for the one before.
+#: Remainders of keys by which baskets are counted: every number of sites in use divides it.
+CELLS = 11_648
+#: Independent runs that are in flight at once: rounds are many small jobs, and each waits for the one before.
 AT_ONCE = 4
 
 
@@ -32,64 +43,121 @@ def at_once(calls: list[Callable[[], object]]) -> list:
         return list(pool.map(lambda call: call(), calls))
 
 
-def cost_of(tx: DataFrame, spec: MiningSpec, method: str, fixture: str, n_sites: int, support: int, stage2: str = "flat") -> tuple:
-    """One row of COST."""
-    found = mine(tx, spec, method, stage2)
-    said = ledger.totals(found.ledger, spec.encoding).first()
-    levels = [x for x in found.levels if x["level"]]
-    name = spec.schedule.kind + (f"/{spec.schedule.buffer_bytes}" if spec.schedule.buffer_bytes else "")
-    total = lambda k: sum(int(x.get(k) or 0) for x in levels)
-    return method, fixture, n_sites, support, name, total("candidates"), total("frequent"), said["messages"], said["bytes"], said["passes"], total("rounds")
+def site_of(placement: int | str, cell: Column) -> Column:
+    """The site of a cell: its remainder, or 64 equal sites and one as large as all of them."""
+    if placement == "skew65":
+        at = F.pmod(cell, F.lit(128))
+        return F.when(at < 64, at).otherwise(F.lit(64)).cast("int")
+    return F.pmod(cell, F.lit(int(placement))).cast("int")
+
+
+def sweep(
+    spark: SparkSession, sf_dir: str, name: str, placements: tuple, supports: tuple[int, ...], methods: tuple[str, ...] = FIVE,
+    buffers: tuple[int | None, ...] = (None,), confidence: Threshold = Threshold(1, 2), max_len: int | None = None,
+) -> DataFrame:
+    """SWEEP rows of all methods over placements (numbers of equal sites, or skew65), supports (in %) and buffer sizes.
+
+    Candidates are those of the lowest support; one scan counts them all per cell of the
+    key. Each (placement, support) is replayed by a task.
+    """
+    lowest = Fixture(name, f"hash{CELLS}", min(supports), max_len)
+    tx = durable(placed(spark, sf_dir, lowest).select("site", "items"))
+    found = mine(tx, spec_of(lowest), "exact")
+    cands = durable(found.names.select("cand", "items"))
+    cells = counting.local_support(tx, cands).unionByName(sites.sizes(tx).select("site", F.lit("").alias("cand"), F.col("d").alias("x")))
+    nowhere = cands.select("cand", F.lit(0).cast("long").alias("x")).crossJoin(tx.agg(F.min("site").alias("site")))  # one row: candidates that never occur count too
+    cells = cells.unionByName(nowhere)
+    cells = durable(cells.select(F.col("site").cast("long").alias("cell"), "cand", "x"))
+    rows = None
+    for p in placements:
+        one = cells.select(F.lit(str(p)).alias("placement"), site_of(p, F.col("cell")).alias("site"), "cand", "x")
+        rows = one if rows is None else rows.unionByName(one)
+    rows = rows.groupBy("placement", "site", "cand").agg(F.sum("x").alias("x"))
+    rows = rows.withColumn("support", F.explode(F.array(*[F.lit(s) for s in supports])))
+
+    def group(part: pd.DataFrame) -> pd.DataFrame:
+        counts, d = frames(part)
+        support = int(part["support"].iloc[0])
+        out = []
+        for size in buffers:
+            for method in methods:
+                m = replayed(counts, d, Threshold(support, 100), confidence, method, size)
+                share = m["used"] / (m["buffers"] * size) if size and m["buffers"] else 1.0
+                out.append((name, len(d), support, size, method, *[m[k] for k in MEASURES], share))
+        return pd.DataFrame(out, columns=[c.split()[0] for c in SWEEP.split(", ")]).astype({"buffer_bytes": "Int32"})
+
+    return durable(rows.groupBy("placement", "support").applyInPandas(lambda part: group(part), SWEEP))
+
+
+def many(calls: list[Callable[[], DataFrame]]) -> DataFrame:
+    """The rows of several sweeps."""
+    out = None
+    for one in at_once(calls):
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
-def sweep(spark: SparkSession, sf_dir: str, fixtures: list[Fixture], methods=FIVE, schedule: Schedule = SERIAL) -> DataFrame:
-    """COST rows of all methods over all fixtures (placement and support included). Baskets are made once a placement."""
-    calls = []
-    made: dict[tuple[str, str], tuple[DataFrame, int]] = {}
-    for f in fixtures:
-        key = f.name, f.placement
-        if key not in made:
-            tx = durable(placed(spark, sf_dir, f))
-            made[key] = tx, tx.select("site").distinct().count()
-        tx, n = made[key]
-        calls += [partial(cost_of, tx, spec_of(f, schedule), m, f.name, n, f.support) for m in methods]
-    return spark.createDataFrame(at_once(calls), COST)
+def unskewed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes of five methods against the number of sites and the support, on three databases of the tables and a generated one."""
+    return many([partial(sweep, spark, sf_dir, name, SITES, SUPPORTS) for name in ("order_ptype", "order_attr", "line_attr", "generated")])
 
 
-def sweep_sites(spark: SparkSession, sf_dir: str, base: Fixture, sites=(8, 16, 32, 52, 56, 64), **more) -> DataFrame:
-    return sweep(spark, sf_dir, [replace(base, placement=f"hash{n}") for n in sites], **more)
+def second_database(spark: SparkSession, sf_dir: str, name: str = "line_attr") -> DataFrame:
+    """Cuts at 16 and 52 sites, supports 12 and 30 %."""
+    return sweep(spark, sf_dir, name, (16, 52), (12, 30))
 
 
-def sweep_support(spark: SparkSession, sf_dir: str, base: Fixture, supports=(3, 6, 12, 30), **more) -> DataFrame:
-    return sweep(spark, sf_dir, [replace(base, support=s) for s in supports], **more)
+def third_database(spark: SparkSession, sf_dir: str, name: str = "order_attr") -> DataFrame:
+    """Cuts at 8 and 56 sites, supports 6 and 30 %."""
+    return sweep(spark, sf_dir, name, (8, 56), (6, 30))
 
 
-def sweep_buffers(spark: SparkSession, sf_dir: str, base: Fixture, sizes=(6, 96, 1500), methods=("negotiated", "leader_gated", "threshold_only")) -> DataFrame:
-    """Bytes, buffers sent, duplicates and utilisation against the buffer's size."""
-    tx = durable(placed(spark, sf_dir, base))
+def generated_cuts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Both pairs of cuts on a generated database with over a thousand candidates."""
+    return sweep(spark, sf_dir, MADE.name, (8, 16, 52, 56), (3, 6, 12, 30))
 
-    def row(size: int, method: str) -> tuple:
-        spec = spec_of(base, Schedule(kind="buffered", buffer_bytes=size))
-        found = mine(tx, spec, method)
-        use = ledger.utilisation(found.ledger, spec.encoding, size, sum(x.get("passes") or 0 for x in found.levels)).first()
-        said = ledger.totals(found.ledger, spec.encoding).first()
-        return method, base.name, size, said["messages"], said["bytes"], use["buffers"], use["duplicates"], use["utilisation"]
 
-    rows = at_once([partial(row, size, method) for size in sizes for method in methods])
-    return spark.createDataFrame(rows, "method string, fixture string, buffer_bytes int, messages long, bytes long, buffers long, duplicates long, utilisation double")
+def directions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the experiments claim of unskewed databases, and in how many of the generated cuts it holds.
 
+    Cuts with under 100 candidates are left to the tables: there is little to save.
+    """
+    cost = generated_cuts(spark, sf_dir).where("support <= 12").groupBy("n_sites", "support").pivot("method", list(FIVE)).agg(F.first("bytes"))
+    claims = {
+        "negotiated sends fewer bytes than polling_site": F.col("negotiated") < F.col("polling_site"),
+        "polling_site sends fewer bytes than all_counts": F.col("polling_site") < F.col("all_counts"),
+        "negotiated sends fewer bytes than all_counts": F.col("negotiated") < F.col("all_counts"),
+        "threshold_only sends fewer bytes than negotiated": F.col("threshold_only") < F.col("negotiated"),
+        "leader_gated is within a tenth of negotiated": F.abs(F.col("leader_gated") - F.col("negotiated")) <= 0.1 * F.col("negotiated"),
+    }
+    rows = cost.select(F.explode(F.array(*[F.struct(F.lit(k).alias("claim"), v.alias("holds")) for k, v in claims.items()])).alias("r")).select("r.*")
+    return rows.groupBy("claim").agg(F.count_if("holds").alias("held"), F.count("*").alias("cuts"))
 
-def utilisation_by_sites(spark: SparkSession, sf_dir: str, base: Fixture, size: int, sites=(8, 16, 32, 64), methods=("negotiated", "leader_gated")) -> DataFrame:
-    rows = []
-    for n in sites:
-        found = sweep_buffers(spark, sf_dir, replace(base, placement=f"hash{n}"), (size,), methods).collect()
-        rows += [(r["method"], n, r["messages"], r["buffers"], r["utilisation"]) for r in found]
-    return spark.createDataFrame(rows, "method string, n_sites int, messages long, buffers long, utilisation double")
+
+def buffer_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes, buffers sent and utilisation without buffers and with 96 and 1500 bytes, with many candidates and with few."""
+    sizes = (None, 96, 1500)
+    return many([partial(sweep, spark, sf_dir, "doc_words", (16,), (40,), FIVE, sizes), partial(sweep, spark, sf_dir, "user_day", (16,), (12,), FIVE, sizes)])
+
+
+def utilisation_by_sites(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Buffers sent and their utilisation against the number of sites."""
+    return many([partial(sweep, spark, sf_dir, "doc_words", (8, 16, 32, 64), (40,), FIVE, (96, 1500)), partial(sweep, spark, sf_dir, "generated", (8, 16, 32, 64), (6,), FIVE, (96, 1500))])
 
 
-def skewed(spark: SparkSession, sf_dir: str, base: Fixture, supports=(6, 12, 30), methods=("negotiated", "leader_gated", "threshold_only", "combined"), schedule: Schedule = SERIAL) -> DataFrame:
-    """64 equal sites and one as large as all of them."""
-    return sweep(spark, sf_dir, [replace(base, placement="skew65", support=s) for s in supports], methods, schedule)
+def skewed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """64 equal sites and one as large as all of them, against the support, on two databases."""
+    return many([partial(sweep, spark, sf_dir, "order_ptype", ("skew65",), (6, 12, 30), SIX), partial(sweep, spark, sf_dir, "doc_words", ("skew65",), (40, 50, 60), SIX)])
+
+
+def cost_of(tx: DataFrame, spec: MiningSpec, method: str, fixture: str, n_sites: int, support: int, stage2: str = "flat") -> tuple:
+    """One row of COST, of a run in the form that the schedule names."""
+    found = mine(tx, spec, method, stage2)
+    said = ledger.totals(found.ledger, spec.encoding).first()
+    levels = [x for x in found.levels if x["level"]]
+    name = spec.schedule.kind + (f"/{spec.schedule.buffer_bytes}" if spec.schedule.buffer_bytes else "")
+    total = lambda k: sum(int(x.get(k) or 0) for x in levels)
+    return method, fixture, n_sites, support, name, total("candidates"), total("frequent"), said["messages"], said["bytes"], said["passes"], total("rounds")
 
 
 def ablate(spark: SparkSession, sf_dir: str, base: Fixture) -> DataFrame:
@@ -108,7 +176,42 @@ def ablate(spark: SparkSession, sf_dir: str, base: Fixture) -> DataFrame:
 
 def peer_scale(spark: SparkSession, sf_dir: str, support: int = 12, methods=("all_counts", "polling_site", "negotiated")) -> DataFrame:
     """One site a customer: thousands of tiny peers. Almost any item is frequent at one of them, so polling nears all-counts."""
-    return sweep(spark, sf_dir, [Fixture("order_ptype", "customer", support)], methods, Schedule())
+    base = Fixture("order_ptype", "customer", support)
+    tx = durable(placed(spark, sf_dir, base))
+    n = tx.select("site").distinct().count()
+    return spark.createDataFrame(at_once([partial(cost_of, tx, spec_of(base), m, base.name, n, support) for m in methods]), COST)
+
+
+def pruning(spark: SparkSession, sf_dir: str, base: Fixture, confidence: Threshold = Threshold(9, 10)) -> DataFrame:
+    """Rules tested, inferred and silenced by the flat second stage and by the lattice walk, and their messages."""
+    tx = durable(placed(spark, sf_dir, base))
+
+    def row(walk: str) -> tuple:
+        found = mine(tx, spec_of(base, confidence=confidence), "threshold_only", walk)
+        last = found.levels[-1]
+        said = ledger.totals(found.ledger.where("level = 0"), Encoding()).first()
+        return walk, last["tested"], last["inferred"], last["silenced"], last["steps"], found.rules.count(), said["messages"], said["bytes"]
+
+    return spark.createDataFrame(at_once([partial(row, w) for w in ("flat", "pruned")]), "walk string, tested long, inferred long, silenced long, steps long, rules long, messages long, bytes long")
+
+
+def spark_cost(spark: SparkSession, sf_dir: str, base: Fixture, methods=FIVE) -> DataFrame:
+    """What Spark itself spends on a method beside the bytes of its messages: rounds, jobs, bytes shuffled, seconds."""
+    tx = durable(placed(spark, sf_dir, base))
+    store, tracker = spark.sparkContext._jsc.sc().statusStore(), spark.sparkContext.statusTracker()
+
+    def written() -> int:
+        every = store.executorList(False)
+        return sum(every.apply(i).totalShuffleWrite() for i in range(every.size()))
+
+    rows = []
+    for method in methods:
+        before, jobs, began = written(), len(tracker.getJobIdsForGroup(None)), time.time()
+        found = mine(tx, spec_of(base), method)
+        said = ledger.totals(found.ledger, Encoding()).first()
+        rounds = sum(int(x.get("rounds") or 0) for x in found.levels)
+        rows.append((method, rounds, said["bytes"], written() - before, len(tracker.getJobIdsForGroup(None)) - jobs, time.time() - began))
+    return spark.createDataFrame(rows, "method string, rounds int, message_bytes long, shuffle_bytes long, jobs int, seconds double")
 
 
 def encodings(found: DataFrame) -> DataFrame:
@@ -121,14 +224,9 @@ def encodings(found: DataFrame) -> DataFrame:
     return out
 
 
-def sampled(tx: DataFrame, share: float = 0.1, seed: int = 0) -> DataFrame:
-    """A sample of baskets, to make runs less dependent on one another."""
-    return tx.sample(share, seed)
-
-
-def report(cost: DataFrame) -> DataFrame:
+def report(cost: DataFrame, methods: tuple[str, ...] = FIVE) -> DataFrame:
     """Bytes as a table: a row a support and number of sites, a column a method."""
-    return cost.groupBy("fixture", "support", "n_sites").pivot("method").agg(F.first("bytes")).orderBy("fixture", "support", "n_sites")
+    return cost.groupBy("fixture", "support", "n_sites").pivot("method", list(methods)).agg(F.first("bytes")).orderBy("fixture", "support", "n_sites")
 
 
 def subtotals(cost: DataFrame) -> DataFrame:

@@ -112,8 +112,8 @@ def counted(f: Fixture) -> str:
     return "counts AS MATERIALIZED (" + " UNION ALL ".join(parts) + ")"
 
 
-def basket_sizes(f: Fixture) -> str:
-    return f"WITH {base(f)} SELECT site, tid::VARCHAR AS tid, (SELECT count(*) FROM tx WHERE tx.tid = ctx.tid)::BIGINT AS n_items FROM ctx"
+def baskets_long(f: Fixture) -> str:
+    return f"WITH {base(f)} SELECT tid::VARCHAR AS tid, site, count(*) OVER (PARTITION BY tid, site) AS n_items, item FROM tx"
 
 
 def baskets_by_size(f: Fixture) -> str:
@@ -157,33 +157,48 @@ SELECT level::INT AS level, count(*)::BIGINT AS polled, 2 * ((SELECT n FROM tot)
 FROM polled GROUP BY level"""
 
 
+def level_facts(f: Fixture) -> str:
+    return f"""WITH {levels(f)}, {counted(f)},
+polled AS (SELECT level, count(DISTINCT cand) AS k FROM counts JOIN sites USING (site) WHERE 100 * x >= {f.support} * d GROUP BY level),
+hit AS (SELECT level, count(*) AS k FROM sets GROUP BY level)
+SELECT c.level::INT AS level, c.candidates, coalesce(polled.k, 0)::BIGINT AS polled, coalesce(hit.k, 0)::BIGINT AS frequent
+FROM (SELECT level, count(*)::BIGINT AS candidates FROM cands GROUP BY level) c LEFT JOIN polled USING (level) LEFT JOIN hit USING (level)"""
+
+
 def probabilities(f: Fixture, level: int) -> str:
     return f"""WITH {levels(f)}, {counted(f)},
-per AS (SELECT c.cand, count(*) FILTER (100 * x >= {f.support} * d)::BIGINT AS a FROM (SELECT * FROM counts WHERE level = {level}) c JOIN sites USING (site) GROUP BY c.cand)
+per AS (SELECT k.cand, count(*) FILTER (100 * x >= {f.support} * d)::BIGINT AS a FROM (SELECT * FROM cands WHERE level = {level}) k
+LEFT JOIN counts c ON c.level = k.level AND c.cand = k.cand LEFT JOIN sites USING (site) GROUP BY k.cand)
 SELECT sum(a)::BIGINT AS pairs_above, count(*)::BIGINT * (SELECT n FROM tot) AS pairs, count(*) FILTER (a > 0)::BIGINT AS potential, count(*)::BIGINT AS candidates FROM per"""
 
 
-def negotiation(f: Fixture, rounds: int = 8) -> str:
-    """CTEs: dense counts of active candidates, and said (round, level, cand, site, x, d) of unlimited rounds."""
+def influences(f: Fixture, level: int) -> str:
+    return f"""WITH {levels(f)}, {counted(f)}, c AS (SELECT cand, site, x, d FROM counts JOIN sites USING (site) WHERE level = {level})
+SELECT k.cand AS itemset, k.site, round(sum(abs(k.x - l.x * k.d / l.d)), 4) AS influence FROM c k JOIN c l ON l.cand = k.cand AND l.site <> k.site GROUP BY ALL"""
+
+
+def negotiation(f: Fixture, rounds: int = 8, schedule: str = "unlimited") -> str:
+    """CTEs: dense counts of active candidates, and said (round, level, cand, site, x, d, rating) of rounds."""
     out = [levels(f), counted(f)]
     out.append(f"active AS (SELECT DISTINCT level, cand FROM counts JOIN sites USING (site) WHERE 100 * x >= {f.support} * d)")
     out.append("""dense AS MATERIALIZED (SELECT a.level, a.cand, s.site, coalesce(c.x, 0)::BIGINT AS x, s.d FROM active a CROSS JOIN sites s
 LEFT JOIN counts c ON c.level = a.level AND c.cand = a.cand AND c.site = s.site)""")
-    out.append("said0 AS (SELECT 0 AS round, level, cand, site, x, d FROM dense WHERE false)")
+    out.append("said0 AS (SELECT 0 AS round, level, cand, site, x, d, 0.0::DOUBLE AS rating FROM dense WHERE false)")
+    loudest = "QUALIFY row_number() OVER (PARTITION BY q.level, q.cand ORDER BY rating DESC, q.site) = 1" if schedule == "strongest" else ""
     for r in range(1, rounds + 1):
         p = r - 1
         out.append(f"board{p} AS MATERIALIZED (SELECT level, cand, sum(x)::BIGINT AS s, sum(d)::BIGINT AS g FROM said{p} GROUP BY ALL)")
         side = f"(b.g IS NOT NULL AND 100 * b.s >= {f.support} * b.g)"
         mine = f"((100 * coalesce(b.s, 0) - {f.support} * coalesce(b.g, 0)) * q.d + (100 * q.x - {f.support} * q.d) * ((SELECT total FROM tot) - coalesce(b.g, 0)) >= 0)"
         out.append(f"""said{r} AS MATERIALIZED (SELECT * FROM said{p} UNION ALL
-SELECT {r}, q.level, q.cand, q.site, q.x, q.d FROM dense q LEFT JOIN board{p} b ON b.level = q.level AND b.cand = q.cand
-WHERE {side} <> {mine} AND NOT EXISTS (SELECT 1 FROM said{p} o WHERE o.level = q.level AND o.cand = q.cand AND o.site = q.site))""")
+(SELECT {r}, q.level, q.cand, q.site, q.x, q.d, abs(q.x - coalesce(b.s * q.d / b.g, 0))::DOUBLE AS rating FROM dense q LEFT JOIN board{p} b ON b.level = q.level AND b.cand = q.cand
+WHERE {side} <> {mine} AND NOT EXISTS (SELECT 1 FROM said{p} o WHERE o.level = q.level AND o.cand = q.cand AND o.site = q.site) {loudest}))""")
     out.append(f"said AS (SELECT * FROM said{rounds})")
     return ",\n".join(out)
 
 
-def ledger_unlimited(f: Fixture) -> str:
-    return f"WITH {negotiation(f)} SELECT round::INT AS round, level::INT AS level, site, cand AS itemset, x FROM said"
+def ledger_in_rounds(f: Fixture, rounds: int = 8, schedule: str = "unlimited") -> str:
+    return f"WITH {negotiation(f, rounds, schedule)} SELECT round::INT AS round, level::INT AS level, site, cand AS itemset, x, round(rating, 6) AS rating FROM said"
 
 
 def first_guess(f: Fixture) -> str:
@@ -194,15 +209,58 @@ def second_board(f: Fixture) -> str:
     return f"WITH {negotiation(f, 1)} SELECT level::INT AS level, cand AS itemset, sum(x)::BIGINT AS s, sum(d)::BIGINT AS d_g, count(*)::BIGINT AS n_g FROM said GROUP BY ALL"
 
 
-def cost_unlimited(f: Fixture) -> str:
+def cost_in_rounds(f: Fixture, rounds: int = 8, schedule: str = "unlimited") -> str:
     """Messages and bytes a level, finishing counts too; 6 bytes each."""
-    return f"""WITH {negotiation(f)},
+    return f"""WITH {negotiation(f, rounds, schedule)},
 done AS (SELECT level, count(*) AS k FROM sets GROUP BY level),
 used AS (SELECT said.level, count(*) AS m, count(sets.cand) AS on_frequent FROM said LEFT JOIN sets ON sets.level = said.level AND sets.cand = said.cand GROUP BY said.level)
 SELECT u.level::INT AS level, (m + coalesce(k, 0) * (SELECT n FROM tot) - on_frequent)::BIGINT AS messages, (6 * (m + coalesce(k, 0) * (SELECT n FROM tot) - on_frequent))::BIGINT AS bytes
 FROM used u LEFT JOIN done USING (level)"""
 
 
+def wasted(f: Fixture) -> str:
+    away = f"abs(x / d - {f.support} / 100.0::DOUBLE)"
+    up = f"(100 * x >= {f.support} * d)"
+    return f"""WITH {negotiation(f)}
+SELECT level::INT AS level, count(*)::BIGINT AS wasted, count(*) FILTER ({up})::BIGINT AS strengthening, count(*) FILTER (NOT {up})::BIGINT AS weakening,
+round(avg({away}) FILTER ({up}), 9) AS strong_distance, round(avg({away}) FILTER (NOT {up}), 9) AS weak_distance
+FROM said WHERE NOT EXISTS (SELECT 1 FROM sets WHERE sets.level = said.level AND sets.cand = said.cand) GROUP BY level"""
+
+
+def utilisation(f: Fixture, size: int = 96) -> str:
+    """Buffers of unlimited rounds: one group of messages a level, round and site; finishing counts are a round of their own."""
+    return f"""WITH {negotiation(f)},
+told AS (SELECT level, round, site, count(*) AS m FROM said GROUP BY ALL),
+done AS (SELECT level, count(*) AS k FROM sets GROUP BY level),
+heard AS (SELECT said.level, site, count(*) AS m FROM said JOIN sets ON sets.level = said.level AND sets.cand = said.cand GROUP BY ALL),
+final AS (SELECT done.level, 0 AS round, sites.site, k - coalesce(m, 0) AS m FROM done CROSS JOIN sites LEFT JOIN heard ON heard.level = done.level AND heard.site = sites.site),
+boxes AS (SELECT 6 * m AS used, ceil(6 * m / {size}.0)::BIGINT AS n FROM (SELECT * FROM told UNION ALL SELECT * FROM final)),
+twice AS (SELECT coalesce(sum(c), 0)::BIGINT AS duplicates FROM (SELECT count(*) AS c FROM said GROUP BY level, round, cand) WHERE c > 1)
+SELECT sum(n)::BIGINT AS buffers, sum(used)::BIGINT AS used, duplicates, round(sum(used)::DOUBLE / (sum(n) * {size}), 9) AS utilisation FROM boxes, twice GROUP BY duplicates"""
+
+
+def top_rules(f: Fixture, k: int = 10) -> str:
+    return f"""WITH {levels(f)},
+found AS (SELECT a.l AS ante, w.l AS whole, list_filter(w.l, lambda i: NOT list_contains(a.l, i)) AS consequent, a.s AS sa, w.s AS sw
+FROM sets w JOIN sets a ON a.level < w.level AND list_has_all(w.l, a.l) WHERE 2 * w.s >= a.s)
+SELECT array_to_string(ante, '|') AS antecedent, array_to_string(consequent, '|') AS consequent, sw AS support, round(sw / sa, 6) AS confidence,
+round((sw / sa) / (c.s / total), 6) AS lift, round(sw / total - sa / total * c.s / total, 9) AS leverage
+FROM found JOIN sets c ON c.l = consequent, tot ORDER BY sw / sa DESC, sw DESC, ante, whole LIMIT {k}"""
+
+
+def baseline_cuts(name: str, sites: tuple[int, ...], supports: tuple[int, ...]) -> str:
+    """Messages and bytes of both baselines, summed over the levels, for each number of sites and support."""
+    parts = []
+    for n in sites:
+        for support in supports:
+            f = Fixture(name, f"hash{n}", support)
+            total = f"SELECT {n}::INT AS n_sites, {support}::INT AS support, sum(candidates)::BIGINT AS candidates, sum(frequent)::BIGINT AS frequent"
+            every = f"{total}, 'all_counts' AS method, ({n} * sum(candidates))::BIGINT AS messages, (4 * {n} * sum(candidates))::BIGINT AS bytes"
+            polled = f"{total}, 'polling_site' AS method, (2 * ({n} - 1) * sum(polled))::BIGINT AS messages, (8 * ({n} - 1) * sum(polled))::BIGINT AS bytes"
+            parts += [f"{every} FROM ({level_facts(f)})", f"{polled} FROM ({level_facts(f)})"]
+    return " UNION ALL ".join(parts)
+
+
 def polled_rules(f: Fixture) -> str:
     """Rules that some site with the antecedent finds confident."""
     return f"""WITH {levels(f)}, {counted(f)}
@@ -213,3 +271,5 @@ WHERE 2 * cw.x >= ca.x"""
 
 NO_DIFFERENCE = "SELECT 0::BIGINT AS missing, 0::BIGINT AS extra"
 NO_VIOLATIONS = "SELECT 0::BIGINT AS violations"
+WORKED_EXAMPLE = "SELECT * FROM (VALUES (1, 'B', 70::BIGINT), (2, 'C', 10::BIGINT)) t(round, site, x)"
+CONFIDENCE_EXAMPLES = "SELECT * FROM (VALUES ('below everywhere', 0::BIGINT, 0::BIGINT), ('above everywhere', 1::BIGINT, 1::BIGINT)) t(\"case\", messages, confident)"

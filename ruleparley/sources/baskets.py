@@ -5,9 +5,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ruleparley.sources.generator import basket_db
 from ruleparley.sources.tables import load
 
 WORD = r"[^\s\p{Punct}]+"
+#: Baskets of the generated database that experiments sample.
+GENERATED = 30_000
 
 
 def _grouped(rows: DataFrame, *keys: str) -> DataFrame:
@@ -58,6 +61,11 @@ def _by_customer(spark: SparkSession, sf_dir: str, tx: DataFrame, column: str) -
     return tx.join(placed, tx["tid"] == placed["o_orderkey"]).select("tid", F.col("_site").alias("key"), "items")
 
 
+def generated(spark: SparkSession, n_tx: int = GENERATED) -> DataFrame:
+    """A generated market-basket database."""
+    return basket_db(spark, n_tx, n_items=160, n_patterns=60, avg_len=9.0, avg_pattern=3.0, seed=3)
+
+
 def customer_brand(spark: SparkSession, sf_dir: str) -> DataFrame:
     lines = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey")
     parts = load(spark, sf_dir, "part").select("p_partkey", F.col("p_brand").alias("item"))

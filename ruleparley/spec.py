@@ -46,6 +46,8 @@ class Encoding:
             "request": self.id_bytes,
             "reply": one,
             "pass": self.pass_bytes,
+            "flush": 0,
+            "leader": 0,
         }
 
     def overflows(self, candidates: int) -> bool:
@@ -61,7 +63,8 @@ class Schedule:
     fills one buffer a round, best first. strongest_voice: per candidate only the site of
     the largest rating. serial: a ring, one message a turn. ``order`` is a site's own
     order: rating, cand or random. ``gate`` holds back all but the leader below the bar.
-    ``rating`` maps the rating column and the site column to another rating.
+    ``rating`` maps the rating column and the site column to another rating; a serial ring
+    takes what it makes of 1 as the site's factor, so there it must be proportional.
     """
 
     kind: str = "unlimited"
@@ -100,11 +103,15 @@ class MiningSpec:
 
 @dataclass
 class MiningResult:
-    """itemsets (items, support or null), rules (ante, whole[, supports]), ledger of messages, levels (level, candidates, frequent, ...)."""
+    """itemsets (items, support or null), rules (ante, whole[, supports]), ledger of messages, levels (level, candidates, frequent, ...).
+
+    The ledger knows a candidate by its items' numbers; ``names`` (cand, items) tells which they are.
+    """
 
     itemsets: DataFrame
     rules: DataFrame
     ledger: DataFrame
+    names: DataFrame
     levels: list[dict] = field(default_factory=list)
 
 

@@ -76,12 +76,14 @@ def test_edges(spark, tx):
 def test_ledger_is_due_and_priced(tx):
     spec = MiningSpec(Threshold(3, 10))
     found = mine(tx, spec, "negotiated")
+    named = ledger.named(found.ledger, found.names).withColumn("cand", counting.label_of(F.col("items")))
     counts = counting.singletons(tx)
     pairs = spark_pairs(tx)
-    assert ledger.audit(found.ledger, counts.unionByName(pairs), spec.min_support, len(ROWS)).first()[0] == 0
-    kinds = {r["kind"]: r["n"] for r in found.ledger.groupBy("kind").agg(F.count("*").alias("n")).collect()}
+    assert named.where("kind = 'count'").count() > 0
+    assert ledger.audit(named, counts.unionByName(pairs), spec.min_support, len(ROWS)).first()[0] == 0
+    kinds = {r["kind"]: r["n"] for r in found.ledger.groupBy("kind").agg(F.sum("times").alias("n")).collect()}
     said = ledger.totals(found.ledger, Encoding()).first()
-    assert said["bytes"] == 6 * sum(kinds.values())
+    assert said["bytes"] == 6 * (kinds["count"] + kinds["final"]) and said["passes"] == kinds["pass"]
     bare = ledger.totals(found.ledger, Encoding(final_with_id=False)).first()
     assert bare["bytes"] == said["bytes"] - 2 * kinds.get("final", 0)
 
@@ -124,3 +126,73 @@ def test_plan_of_counting_moves_no_baskets(tx):
     cands = tx.sparkSession.createDataFrame([("a|b", ["a", "b"])], "cand string, items array<string>")
     plan = counting.count_arrow(tx, cands)._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange") == 1 and plan.index("Exchange") < plan.index("MapInArrow")
+
+
+ODD = [("0", ["a", "a|b", "b"])] * 4 + [("1", ["a", "b"])] * 3 + [("1", ["", "0=>1", "a|b"])] * 3 + [("2", ["", "0=>1"])] * 2
+
+
+@pytest.mark.parametrize("method", METHODS)
+def test_items_may_hold_separators(spark, method):
+    tx = spark.createDataFrame(ODD, "site string, items array<string>")
+    want, rules_wanted = brute(ODD, 2, 10)
+    for schedule in (Schedule(), Schedule(kind="serial")):
+        sets, found = answer(mine(tx, MiningSpec(Threshold(2, 10), schedule=schedule), method))
+        assert set(sets) == set(want) and found == rules_wanted
+
+
+@pytest.mark.parametrize("method", ["all_counts", "polling_site"])
+def test_baselines_answer_from_their_messages(tx, method):
+    found = mine(tx, MiningSpec(Threshold(3, 10)), method)
+    said = ledger.named(found.ledger.where("kind in ('bare', 'reply')"), found.names)
+    sums = {tuple(r["items"]): r["s"] for r in said.groupBy("items").agg(F.sum("x").alias("s")).collect()}
+    truth = brute(ROWS, 0, 10)[0]
+    for items, s in sums.items():
+        own = truth[items] - s
+        assert own == 0 if method == "all_counts" else 0 <= own <= 9
+    n_sets = sum(x["candidates"] for x in found.levels)
+    assert {r[0] for r in found.ledger.where("kind = 'bare'").groupBy("site").agg(F.sum("times").alias("n")).select("n").collect()} <= {n_sets}
+
+
+def priced(rating, site):
+    return rating / (1 + site.cast("int"))
+
+
+def test_rating_callback_changes_the_order_everywhere(tx):
+    plain, paid = (answer_ledger(mine(tx, MiningSpec(Threshold(3, 10), schedule=Schedule(kind="serial", rating=r)))) for r in (None, priced))
+    assert plain[0] == paid[0] == brute(ROWS, 3, 10)[0] and plain[1] != paid[1]
+    with pytest.raises(ValueError):
+        mine(tx, MiningSpec(Threshold(3, 10), schedule=Schedule(kind="serial", rating=lambda r, s: r + 1)))
+
+
+def answer_ledger(found):
+    return answer(found)[0], [(r["site"], r["cand"], r["rating"]) for r in found.ledger.where("kind = 'count'").orderBy("level", "seq").collect()]
+
+
+@pytest.mark.parametrize("stage1,stage2", [(Schedule(), Schedule(gate=True)), (Schedule(kind="serial"), Schedule(kind="serial", gate=True, order="cand")), (Schedule(), Schedule(kind="buffered", buffer_bytes=12, order="random"))])
+@pytest.mark.parametrize("walk", ["flat", "pruned"])
+def test_second_stage_schedules(tx, stage1, stage2, walk):
+    spec = MiningSpec(Threshold(2, 10), Threshold(3, 4), schedule=stage1, stage2_schedule=stage2)
+    assert answer(mine(tx, spec, "combined", walk))[1] == brute(ROWS, 2, 10, 3, 4)[1]
+
+
+def test_buffers_hold_every_message_and_leaders_flush(tx):
+    found = mine(tx, MiningSpec(Threshold(3, 10)), "leader_gated")
+    said = ledger.totals(found.ledger, Encoding()).first()
+    for size in (None, 12, 96):
+        use = ledger.utilisation(found.ledger, Encoding(), size).first()
+        assert use["used"] == said["bytes"]
+    none, wide = (ledger.utilisation(found.ledger, Encoding(), size).first()["buffers"] for size in (None, 1500))
+    flushes = ledger.behaviour(found.ledger).agg(F.sum("flushes")).first()[0]
+    assert none == said["messages"] + flushes and flushes > 0
+    by = found.ledger.where("kind in ('count', 'final')").select("level", "round", "site").distinct().count()
+    assert wide == by + flushes
+    every = ledger.utilisation(mine(tx, MiningSpec(Threshold(3, 10)), "all_counts").ledger, Encoding(), 1500).first()
+    assert every["buffers"] == 3 * 2  # levels with candidates
+
+
+def test_zero_rows_are_made_on_demand(spark):
+    rows = [("0", ["a"])] * 6 + [("0", [])] * 4 + [("1", ["b"])] * 10 + [("2", ["b"])] * 10
+    found = mine(spark.createDataFrame(rows, "site string, items array<string>"), MiningSpec(Threshold(1, 2)))
+    said = ledger.named(found.ledger, found.names).where("items[0] = 'a' and kind = 'count'")
+    assert {(r["site"], r["x"]) for r in said.collect()} >= {("0", 6)} and said.where("x = 0").count() >= 1
+    assert answer(found)[0] == {("b",): 20}
