@@ -14,6 +14,8 @@ WORD = r"[^\x20\x09-\x0D]+"
 
 #: Keys that a skew-safe lookup broadcasts: a key outside the largest 256 holds under 1/256 of all rows.
 HEAVY_KEYS = 256
+#: Rows that a key may have without a task noticing.
+PLAIN_ROWS = 4096
 
 #: Number of a row where ids don't tell rows apart, and a kernel's text column: names that no table has.
 ROW = "_ruleparley_row"
@@ -61,6 +63,16 @@ def lookup_join(left: DataFrame, right: DataFrame, key: str, size: str, heavy: i
     return out.select(*[out[c] for c in left.columns], *[found[c].alias(c) for c in rest])
 
 
+def sized_join(left: DataFrame, right: DataFrame, key: str, size: str, plain: int = PLAIN_ROWS) -> DataFrame:
+    """lookup_join where some key stands on more than ``plain`` rows; where none does, a plain join is as even. The rows are the same."""
+    most = right.agg(F.max(size)).first()[0] or 0
+    if most > plain:
+        return lookup_join(left, right, key, size)
+    rest = [c for c in right.columns if c != key]
+    summary = right.select(F.col(key).alias("_right_key"), *rest)
+    return left.join(summary, left[key] == summary["_right_key"], "left").select(*[left[c] for c in left.columns], *[summary[c] for c in rest])
+
+
 def utf8_column(batch: pa.RecordBatch, name: str) -> list[bytes]:
     """The column's values in UTF-8; null is empty."""
     column = batch.column(batch.schema.get_field_index(name))

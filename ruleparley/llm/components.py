@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ruleparley.llm.common import lookup_join, materialize
+from ruleparley.llm.common import materialize, sized_join
 
 
 def component_roots(links: DataFrame) -> DataFrame:
@@ -29,7 +29,7 @@ def component_roots(links: DataFrame) -> DataFrame:
         steps.append(taken)
         moved = edges
         for c in "ab":
-            moved = lookup_join(moved, taken.select(F.col("node").alias(c), F.col("root").alias(f"r{c}"), F.col("degree").alias(f"d{c}")), c, f"d{c}")
+            moved = sized_join(moved, taken.select(F.col("node").alias(c), F.col("root").alias(f"r{c}"), F.col("degree").alias(f"d{c}")), c, f"d{c}")
         moved = moved.where("ra <> rb")
         edges = materialize(moved.select(F.least("ra", "rb").alias("a"), F.greatest("ra", "rb").alias("b")).distinct(), f"links_{seed + 1}")
     if not steps:
@@ -38,5 +38,6 @@ def component_roots(links: DataFrame) -> DataFrame:
     for step in reversed(steps):
         taken_by = step.groupBy("root").agg(F.count("*").alias("_n"))
         later = taken_by.join(found.select(F.col("node").alias("root"), F.col("root").alias("_root")), "root")
-        found = lookup_join(step.select("node", "root"), later, "root", "_n").select("node", F.coalesce("_root", "root").alias("root"))
+        found = sized_join(step.select("node", "root"), materialize(later, "later"), "root", "_n")
+        found = materialize(found.select("node", F.coalesce("_root", "root").alias("root")), "roots")
     return found.select("node", "root")
