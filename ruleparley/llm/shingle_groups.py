@@ -1,4 +1,10 @@
-"""Near-duplicates by exact Jaccard similarity of word-shingle sets: prefix join, verification, components."""
+"""Near-duplicates of word-shingle sets: SimHash links first, then exact Jaccard similarity for what no grid of fingerprints can bridge.
+
+A fingerprint grid finds the groups of close copies; each of its links is verified by the
+sets themselves. Sets of similarity 0.8 may differ in a dozen bits of their fingerprints,
+beyond any grid, so a prefix join completes the links between what is still apart.
+Candidate pairs are thinned out by a lower bound of the sets' difference before any set moves.
+"""
 
 from __future__ import annotations
 
@@ -7,11 +13,12 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ruleparley.llm.common import lookup_join, materialize, utf8_column, without
+from ruleparley.llm.common import identified, lookup_join, materialize, sized_join, utf8_column, without
 from ruleparley.llm.components import component_roots
+from ruleparley.llm.simhash_near_dedup import RADIUS, bits_of, grid_links
 
 SHINGLE = 5
 #: Least similarity, as a fraction.
@@ -50,18 +57,41 @@ def similar(a: np.ndarray, b: np.ndarray) -> bool:
     return DEN * common >= NUM * (len(a) + len(b) - common)
 
 
+def sketch(hashes: np.ndarray) -> bytes:
+    """Parities of the set's numbers per remainder modulo a power of two of at least their number: an eighth of a byte a shingle."""
+    bits = max(64, 1 << (len(hashes) - 1).bit_length())
+    odd = np.bincount((hashes & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
+
+
+def may_be_similar(x: bytes, y: bytes, sizes: int) -> bool:
+    """Whether two sketches allow sets of these sizes (summed) to be similar: remainders of unequal parity hold a shingle that the other set lacks.
+
+    The longer sketch is folded to the shorter one's remainders.
+    """
+    if len(x) > len(y):
+        x, y = y, x
+    wide = int.from_bytes(y, "little")
+    n = len(y)
+    while n > len(x):
+        n //= 2
+        wide = (wide >> (8 * n)) ^ (wide & ((1 << (8 * n)) - 1))
+    return (NUM + DEN) * (wide ^ int.from_bytes(x, "little")).bit_count() <= (DEN - NUM) * sizes
+
+
 def set_keys(docs: DataFrame, ids: list[str], text_col: str, k: int) -> DataFrame:
-    """ids and the key of each text's shingle set."""
+    """ids; key, size, SimHash fingerprint and sketch of each text's shingle set."""
     n = len(ids)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keys = [set_key(shingles(t, k)) for t in utf8_column(batch, "_text")]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:n], pa.array(keys, pa.int64())], [*batch.schema.names[:n], "key"])
+            sets = [shingles(t, k) for t in utf8_column(batch, "_text")]
+            cols = [pa.array([set_key(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([bits_of(s) for s in sets], pa.int64()), pa.array([sketch(s) for s in sets], pa.binary())]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:n], *cols], [*batch.schema.names[:n], "key", "size", "fp", "sketch"])
 
     rows = docs.select(*ids, F.col(text_col).alias("_text"))
     kinds = ", ".join(f"`{c}` {t}" for c, t in rows.dtypes[:n])
-    return rows.mapInArrow(kernel, f"{kinds}, key bigint")
+    return rows.mapInArrow(kernel, f"{kinds}, key bigint, size bigint, fp bigint, sketch binary")
 
 
 def counter(hashes: np.ndarray) -> np.ndarray:
@@ -170,9 +200,22 @@ def apart_pairs(rows: DataFrame) -> DataFrame:
     return ordered.mapInArrow(kernel, "a bigint, b bigint").distinct()
 
 
+def possible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
+    """The pairs (a, b) of set keys that the sketches allow to be similar."""
+    of = lambda c: classes.select(F.col("key").alias(c), F.col("size").alias(f"size_{c}"), F.col("sketch").alias(f"sketch_{c}"))
+    joined = pairs.join(of("a"), "a").join(of("b"), "b").select("a", "b", "sketch_a", "sketch_b", (F.col("size_a") + F.col("size_b")).alias("sizes"))
+
+    def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x, y, sizes = (c.to_pylist() for c in batch.columns[2:])
+            yield batch.select([0, 1]).filter(pa.array([may_be_similar(p, q, n) for p, q, n in zip(x, y, sizes, strict=True)], pa.bool_()))
+
+    return joined.mapInArrow(check, "a bigint, b bigint")
+
+
 def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, text_col: str, k: int) -> DataFrame:
     """The pairs (a, b) of set keys whose sets are similar, by the sets themselves."""
-    pairs = materialize(pairs, "candidates")
+    pairs = materialize(possible(pairs, classes), "candidates")
     needed = pairs.select(F.explode(F.array("a", "b")).alias("key")).distinct()
     ids = classes.schema["least"].dataType.names
     least = classes.join(needed, "key").select("key", *[F.col("least")[c].alias(f"_least_{c}") for c in ids])
@@ -192,38 +235,76 @@ def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, text_col: st
             good = [similar(np.frombuffer(p, np.uint64), np.frombuffer(q, np.uint64)) for p, q in zip(x, y, strict=True)]
             yield batch.select([0, 1]).filter(pa.array(good, pa.bool_()))
 
-    known = materialize(texts.mapInArrow(sets, "key bigint, hashes binary"), "sets")
+    known = texts.mapInArrow(sets, "key bigint, hashes binary")
     of = lambda c: known.select(F.col("key").alias(c), F.col("hashes").alias(f"of_{c}"))
     joined = pairs.join(of("a"), "a").join(of("b"), "b").select("a", "b", "of_a", "of_b")
     return materialize(joined.mapInArrow(check, "a bigint, b bigint"), "similar")
 
 
-def similar_groups(docs: DataFrame, ids: list[str] | None = None, text_col: str = "text", k: int = SHINGLE, cell_rows: int = CELL_ROWS) -> DataFrame:
+def fingerprint_pairs(classes: DataFrame, radius: int) -> DataFrame:
+    """Pairs (a, b) of set keys that link all sets of equal fingerprints, and the groups that the grid links."""
+    by_fp = materialize(classes.groupBy("fp").agg(F.min("key").alias("first"), F.count("*").alias("sets")), "by_fingerprint")
+    equal = sized_join(classes.select("key", "fp"), by_fp, "fp", "sets").where("key <> first").select(F.col("first").alias("a"), F.col("key").alias("b"))
+    links = grid_links(by_fp.select("fp"), by_fp.count(), radius=radius).distinct()
+    ends = {c: by_fp.select(F.col("fp").alias(c), F.col("first").alias(f"first_{c}")) for c in "ab"}
+    near = links.join(ends["a"], "a").join(ends["b"], "b").select(F.col("first_a").alias("a"), F.col("first_b").alias("b"))
+    return equal.unionByName(near).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def apart(pairs: DataFrame, roots: DataFrame) -> DataFrame:
+    """Pairs whose ends are not connected yet."""
+    ends = {c: roots.select(F.col("node").alias(c), F.col("root").alias(f"root_{c}")) for c in "ab"}
+    joined = pairs.join(ends["a"], "a", "left").join(ends["b"], "b", "left")
+    return joined.where(~F.col("root_a").eqNullSafe(F.col("root_b")) | F.col("root_a").isNull()).select("a", "b")
+
+
+def similar_groups(docs: DataFrame, ids: list[str] | None = None, text_col: str = "text", k: int = SHINGLE, cell_rows: int = CELL_ROWS, radius: int = RADIUS) -> DataFrame:
     """One row per document: ids, key, component (struct of the smallest ids that pairs of similarity NUM/DEN or more reach).
 
-    Exact but for collisions of 64-bit hashes. Sets share a cell by a shingle of their
-    prefixes. First just neighbours in a cell, by size, are verified and joined into
-    components; then all pairs of a cell in different components, so that a group of
+    Exact but for collisions of 64-bit hashes; null and wordless texts have one set, that of
+    the empty shingle. First come the links of the fingerprint grid. Then sets that share a
+    cell by a shingle of their prefixes: each meets its neighbour by size and the cell's hub,
+    the set in which that shingle stands first, as it does in the original of many copies.
+    Last come all pairs of a cell that are still in different components, so that a group of
     copies costs no square of its size.
     """
     ids = ids or ["doc_id"]
     rows = materialize(set_keys(docs, ids, text_col, k), "set_keys")
-    classes = materialize(rows.groupBy("key").agg(F.min(F.struct(*ids)).alias("least"), F.count("*").alias("rows")), "classes")
-    repeated = lookup_join(rows, classes.where("rows > 1"), "key", "rows").where(F.col("least").isNotNull() & ~F.struct(*ids).eqNullSafe(F.col("least"))).select(*ids)
+    facts = [F.any_value(c).alias(c) for c in ("size", "fp", "sketch")]
+    classes = materialize(rows.groupBy("key").agg(F.min(F.struct(*ids)).alias("least"), F.count("*").alias("rows"), *facts), "classes")
+    near = verified(fingerprint_pairs(classes, radius), docs, classes, text_col, k)
+    roots = materialize(component_roots(near), "fingerprint_roots")
+
+    repeated = lookup_join(rows.drop("size", "fp", "sketch"), classes.where("rows > 1").select("key", "rows", "least"), "key", "rows")
+    repeated = repeated.where(F.col("least").isNotNull() & ~F.struct(*ids).eqNullSafe(F.col("least"))).select(*ids)
     texts = without(docs, materialize(repeated, "repeated"), ids).select(F.col(text_col).alias("_text"))
     cell = Window.partitionBy("cell")
+    by_size = cell.orderBy("size", "key")
     met = prefixes(texts, k, counters(texts, k)).withColumn("n", F.count("*").over(cell)).where("n > 1")
-    met = materialize(met.withColumn("next", F.struct(F.lead("key").over(cell.orderBy("size", "key")).alias("key"), F.lead("size").over(cell.orderBy("size", "key")).alias("size"))), "cells")
-    beside = met.where(F.col("size") * DEN >= F.col("next.size") * NUM).select(F.least("key", "next.key").alias("a"), F.greatest("key", "next.key").alias("b"))
-    first = verified(beside.distinct(), docs, classes, text_col, k)
-    roots = materialize(component_roots(first), "first_roots")
+    met = met.withColumns({
+        "next": F.struct(F.lead("key").over(by_size).alias("key"), F.lead("size").over(by_size).alias("size")),
+        "hub": F.min(F.struct("pos", "size", "key")).over(cell),
+    })
+    met = materialize(met, "cells")
+    others = F.filter(F.array(F.struct("next.key", "next.size"), F.struct("hub.key", "hub.size")), lambda o: o["key"].isNotNull() & (o["key"] != F.col("key")))
+    seen = met.select("key", "size", F.explode(others).alias("o")).where((F.col("size") * DEN >= F.col("o.size") * NUM) & (F.col("o.size") * DEN >= F.col("size") * NUM))
+    tried = materialize(seen.select(F.least("key", "o.key").alias("a"), F.greatest("key", "o.key").alias("b")).distinct(), "tried")
+    near = near.unionByName(verified(apart(tried, roots), docs, classes, text_col, k))
+
+    roots = materialize(component_roots(near), "first_roots")
     rooted = met.select("cell", "key", "size", "pos").join(roots.withColumnRenamed("node", "key"), "key", "left").withColumn("root", F.coalesce("root", "key"))
     mixed = rooted.withColumn("lo", F.min("root").over(cell)).withColumn("hi", F.max("root").over(cell)).where("lo <> hi").drop("lo", "hi")
     mixed = materialize(mixed, "mixed_cells")
-    rest = apart_pairs(bounded_cells(mixed, cell_rows)).join(beside.distinct(), ["a", "b"], "left_anti")
-    second = verified(rest, docs, classes, text_col, k)
-    final = component_roots(first.union(second)).withColumnRenamed("node", "key")
+    rest = apart_pairs(bounded_cells(mixed, cell_rows)).join(tried, ["a", "b"], "left_anti")
+    final = component_roots(near.unionByName(verified(rest, docs, classes, text_col, k))).withColumnRenamed("node", "key")
     linked = classes.join(final, "key", "left").withColumn("root", F.coalesce("root", "key"))
     least = linked.groupBy("root").agg(F.min("least").alias("component"), F.count("*").alias("classes"))
     whole = lookup_join(linked.select("key", "rows", "root"), least, "root", "classes")
-    return lookup_join(rows, whole.select("key", "rows", "component"), "key", "rows").drop("rows")
+    return lookup_join(rows.select(*ids, "key"), whole.select("key", "rows", "component"), "key", "rows").drop("rows")
+
+
+def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pipeline stage: of each group that pairs of five-word shingle similarity 0.8 or more connect, the row with the smallest doc_id stays."""
+    rows, ids = identified(docs)
+    dropped = similar_groups(rows, ids).where(~F.struct(*ids).eqNullSafe(F.col("component"))).select(*ids)
+    return without(rows, materialize(dropped, "near_copies"), ids).select(*docs.columns)

@@ -3,6 +3,7 @@
 import random
 from itertools import combinations
 
+import numpy as np
 import pytest
 
 from ruleparley.llm import shingle_groups, simhash_near_dedup
@@ -64,11 +65,46 @@ def test_stage_drops_near_copies_beyond_the_grids_radius(spark):
         if bin((simhash_near_dedup.fingerprint(" ".join(base).encode()) ^ simhash_near_dedup.fingerprint(" ".join(copy).encode())) & (2**64 - 1)).count("1") > 4 and brute(dict(enumerate((" ".join(base), " ".join(copy)))))[1] == 0
     )
     docs = spark.createDataFrame([(1, pair[0]), (2, pair[1]), (3, "words of another text that has nothing to do with them")], "doc_id bigint, text string")
-    assert sorted(r["doc_id"] for r in simhash_near_dedup.stage(spark, docs, "").collect()) == [1, 3]
+    assert sorted(r["doc_id"] for r in shingle_groups.stage(spark, docs, "").collect()) == [1, 3]
 
 
 def test_stage_on_the_given_table(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     want = brute({r["doc_id"]: r["text"] for r in docs.collect()})
-    got = {r["doc_id"] for r in simhash_near_dedup.stage(spark, docs, sf).collect()}
+    got = {r["doc_id"] for r in shingle_groups.stage(spark, docs, sf).collect()}
     assert got == {i for i, c in want.items() if i == c}
+
+
+def test_sketches_never_refuse_similar_sets():
+    rng = np.random.default_rng(2)
+    refused = 0
+    for _ in range(400):
+        n = int(rng.integers(1, 400))
+        a = np.unique(rng.integers(0, 1 << 63, n).astype(np.uint64))
+        b = np.unique(np.concatenate((a[rng.random(len(a)) > rng.random() / 2], rng.integers(0, 1 << 63, int(rng.integers(0, 1 + n // 4))).astype(np.uint64))))
+        if not len(b):
+            continue
+        allowed = shingle_groups.may_be_similar(shingle_groups.sketch(a), shingle_groups.sketch(b), len(a) + len(b))
+        assert allowed or not shingle_groups.similar(a, b)
+        refused += not allowed
+    assert refused > 100
+
+
+def test_star_of_copies_and_repeated_ids(spark):
+    """Copies of one text that are alike only through it, ids that repeat, and nulls."""
+    rng = random.Random(8)
+    words = [f"w{i}" for i in range(900)]
+    base = [rng.choice(words) for _ in range(120)]
+    rows = [(500, " ".join(base))]
+    for i in range(40):
+        copy = list(base)
+        copy[rng.randrange(5, 115)] = f"edit{i}"
+        copy[rng.randrange(5, 115)] = f"edit{i}"
+        rows.append((i, " ".join(copy)))
+    want = brute(dict(rows))
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    assert {r["doc_id"]: r["component"]["doc_id"] for r in shingle_groups.similar_groups(docs).collect()} == want
+    odd = spark.createDataFrame([(1, "a b c"), (1, "A B c"), (1, "x"), (None, "a b c"), (None, None), (2, "")], "doc_id bigint, text string")
+    kept = [(r["doc_id"], r["text"]) for r in shingle_groups.stage(spark, odd, "").collect()]
+    assert len(kept) == 3 and {t.strip().lower() if t else "" for _, t in kept} == {"a b c", "x", ""}
+    assert shingle_groups.stage(spark, odd.limit(0), "").count() == 0
