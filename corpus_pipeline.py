@@ -4,13 +4,13 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ruleparley.llm import exact_dedup, packing, quality_rules, simhash_near_dedup, source_mixing
+from ruleparley.llm import exact_dedup, packing, quality_rules, shingle_groups, source_mixing
 from ruleparley.llm.common import materialize, table
 
 STAGES = [
     ("quality_rules", quality_rules.stage),
     ("exact_dedup", exact_dedup.stage),
-    ("simhash_near_dedup", simhash_near_dedup.stage),
+    ("simhash_near_dedup", shingle_groups.stage),
     ("source_mixing", source_mixing.stage),
     ("packing", packing.stage),
 ]
