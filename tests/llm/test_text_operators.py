@@ -8,6 +8,7 @@ import math
 import random
 import re
 import time
+from itertools import combinations
 
 import numpy as np
 import pytest
@@ -241,9 +242,46 @@ def test_url_parts_and_list(spark):
     assert url_filter.judged(pages.limit(0), ["page_id"]).count() == 0
 
 
+def brute_rules(rows, support, confidence):
+    """Rules by counting every token set; of each, parts that say the same with no less confidence remove it."""
+    tokens = sorted({t for r, _ in rows for t in r})
+    on = {t: frozenset(i for i, (r, _) in enumerate(rows) if t in r) for t in tokens}
+    first = {}
+    for t in tokens:
+        first.setdefault(on[t], t)
+    found = {}
+    for k in range(1, 5):
+        for c in combinations(sorted(first.values()), k):
+            held = frozenset.intersection(*(on[t] for t in c))
+            for label in ("allow", "block"):
+                n = sum(rows[i][1] == label for i in held)
+                if held and n >= support * len(rows) and n >= confidence * len(held):
+                    found[frozenset(c), label] = n / len(held)
+    return {(c, v) for (c, v), p in found.items() if not any(w == v and b < c and q >= p for (b, w), q in found.items())}
+
+
 def test_mined_rules_are_brute_force(spark):
     rows = [(["h:a", "p:x"], "block")] * 30 + [(["h:a", "p:y"], "allow")] * 30 + [(["h:b", "p:x"], "allow")] * 40
-    mined = url_filter.mined(spark.createDataFrame(rows, "tokens array<string>, label string"), 0.05, 0.9)
-    assert {(frozenset(n), v) for n, v, *_ in mined.rules} == {(frozenset(["h:a", "p:x"]), "block"), (frozenset(["p:y"]), "allow"), (frozenset(["h:b"]), "allow")}
-    asked = spark.createDataFrame([(["h:a", "p:x", "q:1"],), (["p:y"],), (["z"],), ([],)], "tokens array<string>")
-    assert [r[0] for r in asked.select(mined.verdict(F.col("tokens"))).collect()] == ["block", "allow", None, None]
+    model = url_filter.mined(spark.createDataFrame(rows, "tokens array<string>, label string"), 0.05, 0.9)
+    assert {(frozenset(r["tokens"]), r["label"]) for r in model.collect()} == {(frozenset(["h:a", "p:x"]), "block"), (frozenset(["p:y"]), "allow"), (frozenset(["h:b"]), "allow")}
+    asked = spark.createDataFrame([(0, ["h:a", "p:x", "q:1"]), (1, ["p:y"]), (2, ["z"]), (3, [])], "key int, tokens array<string>")
+    assert {r["key"]: r["verdict"] for r in url_filter.verdicts(asked, model).collect()} == {0: "block", 1: "allow"}
+    rng = random.Random(3)
+    rows = [(sorted({f"t{rng.randrange(7)}" for _ in range(rng.randrange(1, 5))}), rng.choice(["allow", "block"])) for _ in range(80)]
+    model = url_filter.mined(spark.createDataFrame(rows, "tokens array<string>, label string"), 0.05, 0.6)
+    assert {(frozenset(r["tokens"]), r["label"]) for r in model.collect()} == brute_rules(rows, 0.05, 0.6)
+
+
+def test_tokens_that_always_stand_together_are_one(spark):
+    """Twenty constant tokens of a host have a million combinations and say one thing."""
+    rows = [([f"h:{i}" for i in range(20)], "block")] * 50 + [(["h:a"], "allow")] * 50
+    model = url_filter.mined(spark.createDataFrame(rows, "tokens array<string>, label string"), 0.05, 0.9)
+    assert {(tuple(r["tokens"]), r["label"]) for r in model.collect()} == {(("h:0",), "block"), (("h:a",), "allow")}
+
+
+def test_url_edges(spark):
+    rows = [(1, None, "h", "v"), (1, None, "h", "v"), (2, "x://" + "a" * 100_000 + ".com/" + "p/" * 50_000, "h", "v"), (None, "x://net/es/", None, None), (3, "", None, None)]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, host string, verdict string")
+    got = url_filter.judged(pages, ["page_id", "host", "verdict"])
+    assert got.columns == ["page_id", "host", "path", "rule", "verdict"]
+    assert sorted((r["page_id"] or 0, len(r["host"]), r["rule"] or "", r["verdict"]) for r in got.collect()) == [(0, 3, "net/es/", "block"), (1, 0, "", "allow"), (1, 0, "", "allow"), (2, 100_004, "com/", "allow"), (3, 0, "", "allow")]
