@@ -10,7 +10,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from ruleparley.llm import common, exact_dedup, packing, quality_rules, simhash_near_dedup, source_mixing
+from ruleparley.llm import common, exact_dedup, packing, quality_rules, shingle_groups, simhash_near_dedup, source_mixing
 from ruleparley.llm.components import component_roots
 
 DOCS = "doc_id bigint, text string, lang string, source string, n_chars bigint, keeper string"
@@ -62,12 +62,33 @@ def test_index_remembers_earlier_batches(spark):
     index.drop()
 
 
+def test_texts_hot_in_a_later_batch(spark):
+    """A text that was rare before and is a third of a new batch; sizes count all batches."""
+    index = exact_dedup.new_index(spark)
+    exact_dedup.exact_dedup(docs_of(spark, [(1, "a", "s"), (2, "b", "s")]), index).collect()
+    new = [(10 + i, "A" if i % 3 == 0 else f"t{i}", "s") for i in range(3000)]
+    got = {r["doc_id"]: r for r in exact_dedup.exact_dedup(docs_of(spark, new), index).collect()}
+    for i, t, _ in new:
+        hot = t == "A"
+        assert (got[i]["kept"], got[i]["group_size"], got[i]["keeper"]["doc_id"]) == (not hot, 1001 if hot else 1, 1 if hot else i)
+    third = exact_dedup.exact_dedup(docs_of(spark, [(9000, "a", "s")]), index).first()
+    assert (third["kept"], third["group_size"]) == (False, 1002)
+    index.drop()
+    assert not index.exists()
+
+
+def test_components_with_a_hot_root(spark):
+    links = spark.createDataFrame([(0, i) for i in range(1, 6000)] + [(7000, 7001)], "a bigint, b bigint")
+    roots = component_roots(links).groupBy("root").agg(F.count("*").alias("n")).collect()
+    assert sorted(r["n"] for r in roots) == [2, 6000]
+
+
 def test_stages_handle_repeated_and_null_ids(spark):
     rows = docs_of(spark, [(1, "same words here", "s"), (1, "same words here", "s"), (None, "same words here", "s"), (2, None, None)])
     assert exact_dedup.stage(spark, rows, "").count() == 2
-    assert simhash_near_dedup.stage(spark, rows, "").columns == rows.columns
+    assert shingle_groups.stage(spark, rows, "").columns == rows.columns
     empty = rows.limit(0)
-    for stage in (exact_dedup.stage, simhash_near_dedup.stage, source_mixing.stage):
+    for stage in (exact_dedup.stage, shingle_groups.stage, source_mixing.stage):
         assert stage(spark, empty, "").count() == 0
     assert packing.packed(empty).count() == 0
 
@@ -76,7 +97,7 @@ def test_stages_keep_clashing_columns(spark):
     rows = docs_of(spark, [(i, f"some {i} words of a text that is long enough to be kept here", "s") for i in range(30)])
     names = ["size", "copies", "kept", "n_words", "stratum", "digest", "fp", "_row", "_text", "_key", "component", "base_failed"]
     rows = rows.withColumns({n: F.lit(n) for n in names})
-    for stage in (quality_rules.stage, exact_dedup.stage, simhash_near_dedup.stage, source_mixing.stage):
+    for stage in (quality_rules.stage, exact_dedup.stage, shingle_groups.stage, source_mixing.stage):
         out = stage(spark, rows, "/root/testdata/sf0.001")
         assert out.columns == rows.columns and all(r[n] == n for r in out.collect() for n in names)
     assert packing.packed(rows).select("doc_id").distinct().count() == 30
@@ -251,6 +272,33 @@ def test_sum_of_squares_places_and_settles():
     assert sum(u < 16 for u in used.values()) <= 4
 
 
+def test_levels_are_chosen_by_brute_force():
+    """Each remainder goes where the squared counts of partly filled windows sum to least: every level tried."""
+    packer = packing.Packer(lambda *piece: None, 0, size=24, max_open=1000)
+    rng = np.random.default_rng(4)
+    for i in range(600):
+        n = int(rng.integers(1, 24))
+        before = list(packer.counts)
+        options = []
+        for h in [0, *[h for h in range(1, 24) if before[h]]]:
+            if h + n <= 24:
+                after = list(before)
+                if h:
+                    after[h] -= 1
+                if h + n < 24:
+                    after[h + n] += 1
+                options.append(sum(c * c for c in after[1:]))
+        packer.add((i, n), b"\0" * 4 * n)
+        assert sum(c * c for c in packer.counts[1:]) == min(options)
+
+
+@pytest.mark.parametrize("max_open", [2, 64])
+def test_the_window_bound_loses_nothing(docs, max_open):
+    few, many = packing.packed(docs, max_open=max_open), packing.packed(docs)
+    total = lambda pieces: {r["doc_id"]: r["n"] for r in pieces.groupBy("doc_id").agg(F.sum("length").alias("n")).collect()}
+    assert total(few) == total(many) and packing.padding(few).first()["padded"] == 0
+
+
 def slow_measures(text):
     words = [w for w in az(text).decode() and (text or "").encode().split()]
     lines = [x for x in (text or "").split("\n") if x.encode().split()]
