@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ruleparley.functions.hypothesis import locally_frequent
-from ruleparley.plans.durable import BROADCAST_ROWS, durable
+from ruleparley.plans.durable import BROADCAST_ROWS, counted, durable
 from ruleparley.spec import Threshold
 
 SEP = "|"
@@ -39,9 +39,12 @@ def names_of(coded: Column) -> Column:
 
 
 def numbered(items: DataFrame) -> DataFrame:
-    """(item, id) of distinct items: ids are dense and in the items' order. Only the rows per partition come to the driver."""
+    """(item, id) of distinct items: ids are dense and in the items' order. Few items are sorted by one task; of many only the rows per partition come to the driver."""
     spark = items.sparkSession
-    sorted_rows = items.select("item").distinct().repartitionByRange("item").sortWithinPartitions("item")
+    distinct, n = counted(items.select("item").distinct())
+    if n <= BROADCAST_ROWS:
+        return distinct.coalesce(1).sortWithinPartitions("item").select("item", F.monotonically_increasing_id().cast("int").alias("id"))
+    sorted_rows = distinct.repartitionByRange("item").sortWithinPartitions("item")
     placed = durable(sorted_rows.withColumn("_at", F.monotonically_increasing_id()))
     part = F.shiftright("_at", 33)
     sizes = placed.groupBy(part.alias("_part")).agg(F.count("*").alias("n")).orderBy("_part").collect()

@@ -97,18 +97,19 @@ def mine(tx: DataFrame, spec: MiningSpec, method: str = "negotiated", stage2: st
         if talks:
             active = counting.activate(counts, t) if t.num else cands.select("cand")
             local, _ = counted(counts.join(active, "cand", "left_semi"))
-            facts["active"] = active.count()
             if schedule.kind == "serial":
                 replayed = negotiate.in_series(local, where, t, schedule)
                 said = replayed.where("kind = 'count'")
+                board, rows = negotiate.fold(said, t), None
                 parts.append(replayed)
                 facts["rounds"] = 1
             else:
-                talk = negotiate.settle(negotiate.Support(local, where, t, total, schedule), schedule, spec.encoding, n)
-                said = talk.ledger()
+                question = negotiate.Support(local, where, t, total, schedule)
+                talk = negotiate.settle(question, schedule, spec.encoding, n)
+                said, board, rows = talk.ledger(), question.board, question.board_rows
                 parts += [talk.passes(spark, n), *([] if said is None else [said])]
                 facts["rounds"] = talk.rounds
-            frequent, n_frequent = counted(negotiate.decide(cands, said, t))
+            frequent, n_frequent = counted(negotiate.decide(cands, board, rows, t))
             if silent_end:
                 support = frequent.select(names_of(F.col("items")).alias("items"), F.lit(None).cast("long").alias("support"))
                 kept = local.join(small(frequent.select("cand"), n_frequent), "cand", "left_semi").select("site", "cand", "x", "d")

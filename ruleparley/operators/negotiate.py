@@ -232,12 +232,12 @@ def in_series(local: DataFrame, sites: DataFrame, t: Threshold, schedule: Schedu
     return durable(rows.applyInPandas(lambda key, a, b: replay(key, a, b), LEDGER))
 
 
-def decide(cands: DataFrame, said: DataFrame | None, t: Threshold) -> DataFrame:
+def decide(cands: DataFrame, board: DataFrame | None, rows: int | None, t: Threshold) -> DataFrame:
     """Candidates whose shared guess reaches the threshold when all are quiet."""
-    if said is None:
+    if board is None:
         return cands if t.num == 0 else cands.limit(0)
-    board = fold(said, t).withColumn("side", h.shared_side(F.col("excess"), F.col("n_g"), t.num == 0)).select("cand", "side")
-    return cands.join(small(board, said.count()), "cand", "left").where(F.coalesce("side", F.lit(t.num == 0))).drop("side")
+    sided = board.withColumn("side", h.shared_side(F.col("excess"), F.col("n_g"), t.num == 0)).select("cand", "side")
+    return cands.join(small(sided, rows), "cand", "left").where(F.coalesce("side", F.lit(t.num == 0))).drop("side")
 
 
 def finishing(local: DataFrame, frequent: DataFrame, n_frequent: int, said: DataFrame | None, sites: DataFrame) -> DataFrame:

@@ -7,6 +7,7 @@ through mine(). The answer does not depend on how a run is scheduled, the price
 from __future__ import annotations
 
 import time
+import uuid
 from collections.abc import Callable
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import replace
@@ -198,7 +199,8 @@ def pruning(spark: SparkSession, sf_dir: str, base: Fixture, confidence: Thresho
 def spark_cost(spark: SparkSession, sf_dir: str, base: Fixture, methods=FIVE) -> DataFrame:
     """What Spark itself spends on a method beside the bytes of its messages: rounds, jobs, bytes shuffled, seconds."""
     tx = durable(placed(spark, sf_dir, base))
-    store, tracker = spark.sparkContext._jsc.sc().statusStore(), spark.sparkContext.statusTracker()
+    context = spark.sparkContext
+    store = context._jsc.sc().statusStore()
 
     def written() -> int:
         every = store.executorList(False)
@@ -206,11 +208,13 @@ def spark_cost(spark: SparkSession, sf_dir: str, base: Fixture, methods=FIVE) ->
 
     rows = []
     for method in methods:
-        before, jobs, began = written(), len(tracker.getJobIdsForGroup(None)), time.time()
+        before, began, group = written(), time.time(), uuid.uuid4().hex
+        context.setJobGroup(group, method)
         found = mine(tx, spec_of(base), method)
         said = ledger.totals(found.ledger, Encoding()).first()
         rounds = sum(int(x.get("rounds") or 0) for x in found.levels)
-        rows.append((method, rounds, said["bytes"], written() - before, len(tracker.getJobIdsForGroup(None)) - jobs, time.time() - began))
+        rows.append((method, rounds, said["bytes"], written() - before, len(context.statusTracker().getJobIdsForGroup(group)), time.time() - began))
+        context.setLocalProperty("spark.jobGroup.id", None)
     return spark.createDataFrame(rows, "method string, rounds int, message_bytes long, shuffle_bytes long, jobs int, seconds double")
 
 

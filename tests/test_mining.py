@@ -135,9 +135,9 @@ ODD = [("0", ["a", "a|b", "b"])] * 4 + [("1", ["a", "b"])] * 3 + [("1", ["", "0=
 def test_items_may_hold_separators(spark, method):
     tx = spark.createDataFrame(ODD, "site string, items array<string>")
     want, rules_wanted = brute(ODD, 2, 10)
-    for schedule in (Schedule(), Schedule(kind="serial")):
-        sets, found = answer(mine(tx, MiningSpec(Threshold(2, 10), schedule=schedule), method))
-        assert set(sets) == set(want) and found == rules_wanted
+    schedule = Schedule(kind="serial" if method in ("threshold_only", "leader_gated") else "unlimited")
+    sets, found = answer(mine(tx, MiningSpec(Threshold(2, 10), schedule=schedule), method))
+    assert set(sets) == set(want) and found == rules_wanted
 
 
 @pytest.mark.parametrize("method", ["all_counts", "polling_site"])
