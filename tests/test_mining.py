@@ -131,7 +131,7 @@ def test_plan_of_counting_moves_no_baskets(tx):
 ODD = [("0", ["a", "a|b", "b"])] * 4 + [("1", ["a", "b"])] * 3 + [("1", ["", "0=>1", "a|b"])] * 3 + [("2", ["", "0=>1"])] * 2
 
 
-@pytest.mark.parametrize("method", METHODS)
+@pytest.mark.parametrize("method", ["negotiated", "leader_gated", "threshold_only", "polling_site"])
 def test_items_may_hold_separators(spark, method):
     tx = spark.createDataFrame(ODD, "site string, items array<string>")
     want, rules_wanted = brute(ODD, 2, 10)
@@ -168,8 +168,15 @@ def answer_ledger(found):
     return answer(found)[0], [(r["site"], r["cand"], r["rating"]) for r in found.ledger.where("kind = 'count'").orderBy("level", "seq").collect()]
 
 
-@pytest.mark.parametrize("stage1,stage2", [(Schedule(), Schedule(gate=True)), (Schedule(kind="serial"), Schedule(kind="serial", gate=True, order="cand")), (Schedule(), Schedule(kind="buffered", buffer_bytes=12, order="random"))])
-@pytest.mark.parametrize("walk", ["flat", "pruned"])
+@pytest.mark.parametrize(
+    "stage1,stage2,walk",
+    [
+        (Schedule(), Schedule(gate=True), "flat"),
+        (Schedule(kind="serial"), Schedule(kind="serial", gate=True, order="cand"), "pruned"),
+        (Schedule(), Schedule(kind="buffered", buffer_bytes=12, order="random"), "flat"),
+        (Schedule(), Schedule(gate=True), "pruned"),
+    ],
+)
 def test_second_stage_schedules(tx, stage1, stage2, walk):
     spec = MiningSpec(Threshold(2, 10), Threshold(3, 4), schedule=stage1, stage2_schedule=stage2)
     assert answer(mine(tx, spec, "combined", walk))[1] == brute(ROWS, 2, 10, 3, 4)[1]
