@@ -8,6 +8,7 @@ from ruleparley.functions import sqlapi
 from ruleparley.operators import ledger, sites
 from ruleparley.operators.miner import mine
 from ruleparley.sources import baskets, generator, tables
+from ruleparley.plans import oracles, registry
 from ruleparley.spec import Encoding, MiningSpec, Schedule, Threshold
 from ruleparley.streaming import windows
 
@@ -118,3 +119,15 @@ def test_queries_match_duckdb(spark, sf, name):
     mine_ = __spark_entry__.queries()[name](spark, sf)
     want = con.sql(__spark_entry__.oracle_sql()[name])
     assert sorted(map(tuple, mine_.select(*want.columns).collect())) == sorted(want.fetchall())
+
+
+def test_worked_example_negotiates_a_word_of_the_documents(spark, sf):
+    """One word at four sites of which only some hold it often: rows as SQL has them, from the documents."""
+    duckdb = pytest.importorskip("duckdb")
+    for where in (sf, sf.replace("sf0.001", "sf0.01")):
+        got = sorted(map(tuple, registry.worked_example(spark, where).collect()))
+        con = duckdb.connect()
+        con.execute(f"CREATE VIEW documents AS SELECT * FROM '{where}/documents.parquet'")
+        assert got == sorted(con.execute(oracles.worked_example()).fetchall())
+        assert {site for _, site, _ in got} <= {r[0] for r in con.execute("SELECT DISTINCT lang FROM documents").fetchall()}
+    assert len(got) > 1
